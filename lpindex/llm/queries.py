@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lpindex.llm import oracles
-from lpindex.llm import decontaminate, quality_rules, toxicity, url_rules
+from lpindex.llm import decontaminate, near_dedup, quality_rules, toxicity, url_rules
 
 #: Fixed values of the contract of op4.
 URL_RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
@@ -40,6 +40,21 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", toxicity.held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_benchmark_decontamination, op4_url_filters, op6_toxicity)}
+def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A document, its class (the id of the class's representative) and whether it stays."""
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text")
+    return near_dedup.classes(docs).select(F.col("__id").alias("doc_id"), F.col("rep_id").alias("class_id"), near_dedup.is_representative().alias("kept"))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_quality_rules,
+        op3_benchmark_decontamination,
+        op4_url_filters,
+        op6_toxicity,
+        op7_minhash_near_dedup,
+    )
+}
 
 ORACLES: dict[str, str] = dict(oracles.ORACLES)
