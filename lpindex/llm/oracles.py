@@ -82,4 +82,31 @@ SELECT q.page_id, coalesce(q.host, '') AS host, coalesce(q.path, '') AS path, m.
 FROM q LEFT JOIN m ON q.page_id = m.page_id AND m.k = 1
 """
 
-ORACLES = {"op1_quality_rules": OP1, "op3_benchmark_decontamination": OP3, "op4_url_filters": OP4}
+OP10 = r"""
+WITH l AS (
+  SELECT doc_id, i, line, regexp_extract_all(line, '[^\x20\x09-\x0D]+') AS w
+  FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM documents)),
+k AS (SELECT doc_id, i, line, w, len(w) AS n, array_to_string(w, ' ') AS t FROM l),
+d AS (
+  SELECT *, row_number() OVER (ORDER BY doc_id, i) AS place
+  FROM (SELECT DISTINCT ON (t) t, w, n, doc_id, i FROM k WHERE n > 0 ORDER BY t, doc_id, i)),
+whole AS (SELECT t, n, place FROM d WHERE n >= 5),
+cut AS (SELECT t, place, i AS at, array_to_string(list_concat(w[1:i - 1], w[i + 1:]), ' ') AS v FROM (SELECT t, w, n, place, unnest(range(1, n + 1)) AS i FROM d WHERE n >= 5)),
+near AS (
+  SELECT DISTINCT b.t FROM cut a JOIN cut b ON a.v = b.v AND a.at = b.at AND a.place < b.place
+  UNION SELECT w.t FROM whole w JOIN cut c ON w.t = c.v AND c.place < w.place
+  UNION SELECT c.t FROM whole w JOIN cut c ON w.t = c.v AND w.place < c.place),
+marked AS (
+  SELECT k.doc_id, k.i, k.line, k.n > 0 AND (near.t IS NOT NULL OR d.doc_id <> k.doc_id OR d.i <> k.i) AS gone
+  FROM k LEFT JOIN d ON k.t = d.t AND k.n > 0 LEFT JOIN near ON k.t = near.t)
+SELECT t.doc_id, CAST(coalesce(count(m.i), 0) AS BIGINT) AS n_lines, CAST(coalesce(sum(CASE WHEN gone THEN 1 ELSE 0 END), 0) AS BIGINT) AS n_removed,
+       CASE WHEN any_value(t.text) IS NULL THEN NULL ELSE sha256(coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (NOT gone), '')) END AS kept_sha256
+FROM documents t LEFT JOIN marked m ON t.doc_id = m.doc_id GROUP BY t.doc_id
+"""
+
+ORACLES = {
+    "op10_line_dedup": OP10,
+    "op1_quality_rules": OP1,
+    "op3_benchmark_decontamination": OP3,
+    "op4_url_filters": OP4,
+}

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lpindex.llm import oracles
-from lpindex.llm import decontaminate, near_dedup, quality_rules, toxicity, url_rules
+from lpindex.llm import decontaminate, line_dedup, near_dedup, quality_rules, toxicity, url_rules
 
 #: Fixed values of the contract of op4.
 URL_RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
@@ -46,6 +46,11 @@ def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.classes(docs).select(F.col("__id").alias("doc_id"), F.col("rep_id").alias("class_id"), near_dedup.is_representative().alias("kept"))
 
 
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text")
+    return line_dedup.dedup(docs).select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
+
+
 QUERIES = {
     f.__name__: f
     for f in (
@@ -54,6 +59,7 @@ QUERIES = {
         op4_url_filters,
         op6_toxicity,
         op7_minhash_near_dedup,
+        op10_line_dedup,
     )
 }
 
