@@ -5,8 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lpindex.llm import oracles
-from lpindex.llm import decontaminate, line_dedup, near_dedup, quality_rules, toxicity, url_rules
+from lpindex.llm import decontaminate, line_dedup, near_dedup, oracles, piece_lattice, quality_rules, token_counts, toxicity, url_rules
 
 #: Fixed values of the contract of op4.
 URL_RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
@@ -33,6 +32,11 @@ def op4_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge(pages, url_rules.rule_frame(spark, URL_RULES)).select("page_id", "host", "path", "rule", "verdict")
 
 
+def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text")
+    return token_counts.count_tokens(docs, keep=["doc_id"])
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents").select("doc_id", "text")
     model = toxicity.fit(docs, load(spark, sf_dir, "labels"))
@@ -46,6 +50,12 @@ def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.classes(docs).select(F.col("__id").alias("doc_id"), F.col("rep_id").alias("class_id"), near_dedup.is_representative().alias("kept"))
 
 
+def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The number and digest of each document's ids, and whether they decode to its text."""
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text")
+    return piece_lattice.encode(docs, keep=["doc_id"], with_ids=False, digest=True)
+
+
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents").select("doc_id", "text")
     return line_dedup.dedup(docs).select("doc_id", "n_lines", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
@@ -57,8 +67,10 @@ QUERIES = {
         op1_quality_rules,
         op3_benchmark_decontamination,
         op4_url_filters,
+        op5_token_counts,
         op6_toxicity,
         op7_minhash_near_dedup,
+        op9_sentencepiece,
         op10_line_dedup,
     )
 }
