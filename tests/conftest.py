@@ -31,7 +31,16 @@ def spark(tmp_path_factory):
 def table_rows(frame: pd.DataFrame) -> list[tuple]:
     """Rows in an order and form that don't depend on the engine; columns by name."""
     frame = frame[sorted(frame.columns)]
-    put = lambda v: "null" if v is None or v is pd.NaT or (isinstance(v, float) and v != v) else (f"{v:.6g}" if isinstance(v, float) else str(int(v)) if isinstance(v, (bool,)) or type(v).__name__ == "bool_" else str(v))
+
+    def put(v) -> str:
+        if v is None or v is pd.NaT or v is pd.NA or (isinstance(v, float) and v != v):
+            return "null"
+        if isinstance(v, bool) or type(v).__name__ in ("bool", "bool_"):
+            return str(int(v))
+        if isinstance(v, float):
+            return str(int(v)) if v.is_integer() else f"{v:.6g}"
+        return str(v)
+
     return sorted(tuple(put(v) for v in row) for row in frame.astype(object).itertuples(index=False))
 
 
