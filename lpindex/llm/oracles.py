@@ -50,6 +50,19 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base
 FROM judged
 """
 
+OP2 = """
+WITH p AS (SELECT page_id, coalesce(html, '') AS body FROM pages),
+g AS (SELECT body, max(page_id) AS best FROM p GROUP BY body),
+d AS (SELECT p.page_id, octet_length(encode(p.body)) AS n, sha1(p.body) AS h, g.best FROM p JOIN g ON p.body = g.body),
+c AS (
+  SELECT page_id, n, best, list_transform(range(0, 32), lambda i:
+    (CAST(('0x' || substr(h, CAST(i // 4 * 5 + 1 AS INTEGER), 5)) AS BIGINT) >> CAST(5 * (3 - i % 4) AS INTEGER)) & 31) AS digits FROM d)
+SELECT page_id, CAST(n AS BIGINT) AS payload_bytes,
+       array_to_string(list_transform(digits, lambda x: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', CAST(x + 1 AS INTEGER), 1)), '') AS payload_digest,
+       CASE WHEN page_id = best THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id = best THEN NULL ELSE best END AS refers_to
+FROM c
+"""
+
 OP3 = f"""
 WITH d AS (SELECT doc_id, regexp_extract_all({_LOWER.format("text")}, {_NORMAL}) AS w FROM documents),
 b AS (SELECT CAST(item_id AS VARCHAR) AS item, regexp_extract_all({_LOWER.format("text")}, {_NORMAL}) AS w FROM benchmark),
@@ -107,6 +120,7 @@ FROM documents t LEFT JOIN marked m ON t.doc_id = m.doc_id GROUP BY t.doc_id
 ORACLES = {
     "op10_line_dedup": OP10,
     "op1_quality_rules": OP1,
+    "op2_warc": OP2,
     "op3_benchmark_decontamination": OP3,
     "op4_url_filters": OP4,
 }

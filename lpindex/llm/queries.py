@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lpindex.llm import decontaminate, line_dedup, near_dedup, oracles, piece_lattice, quality_rules, token_counts, toxicity, url_rules
+from lpindex.llm import decontaminate, line_dedup, near_dedup, oracles, piece_lattice, quality_rules, token_counts, toxicity, url_rules, warc
 
 #: Fixed values of the contract of op4.
 URL_RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
@@ -21,6 +21,13 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The pages as read back from the archives, by way of the merged index."""
+    folder, runs = warc.write(load(spark, sf_dir, "pages"))
+    out = warc.read(warc.merge(runs), folder)
+    return out.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op3_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents").select("doc_id", "text")
     out = decontaminate.scan(docs, load(spark, sf_dir, "benchmark"), keep=["doc_id"])
@@ -65,6 +72,7 @@ QUERIES = {
     f.__name__: f
     for f in (
         op1_quality_rules,
+        op2_warc,
         op3_benchmark_decontamination,
         op4_url_filters,
         op5_token_counts,
