@@ -95,6 +95,26 @@ SELECT q.page_id, coalesce(q.host, '') AS host, coalesce(q.path, '') AS path, m.
 FROM q LEFT JOIN m ON q.page_id = m.page_id AND m.k = 1
 """
 
+OP8 = """
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+w AS (SELECT doc_id, i, md5(substr(h, CAST(2 * i + 1 AS INTEGER), 400)) AS s FROM (SELECT doc_id, h, unnest(range(0, n - 199)) AS i FROM d WHERE n >= 200)),
+again AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY s) AS c FROM w) WHERE c > 1),
+runs AS (
+  SELECT doc_id, min(i) AS a, max(i) + 200 AS b
+  FROM (SELECT doc_id, i, sum(new) OVER (PARTITION BY doc_id ORDER BY i) AS g
+        FROM (SELECT doc_id, i, CASE WHEN i - lag(i) OVER (PARTITION BY doc_id ORDER BY i) <= 200 THEN 0 ELSE 1 END AS new FROM again))
+  GROUP BY doc_id, g),
+gaps AS (
+  SELECT doc_id, a, b, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 0) AS p, lead(a) OVER (PARTITION BY doc_id ORDER BY a) AS nxt FROM runs),
+kept AS (
+  SELECT d.doc_id, count(g.a) AS k, sum(g.b - g.a) AS r,
+         string_agg(substr(h, CAST(2 * p + 1 AS INTEGER), CAST(2 * (a - p) AS INTEGER)) || CASE WHEN nxt IS NULL THEN substr(h, CAST(2 * b + 1 AS INTEGER)) ELSE '' END, '' ORDER BY a) AS t
+  FROM d JOIN gaps g USING (doc_id) GROUP BY d.doc_id)
+SELECT d.doc_id, CAST(n AS BIGINT) AS n_bytes, CAST(coalesce(r, 0) AS BIGINT) AS n_removed, CAST(coalesce(k, 0) AS BIGINT) AS n_spans,
+       sha256(unhex(coalesce(t, h))) AS kept_sha256
+FROM d LEFT JOIN kept USING (doc_id)
+"""
+
 OP10 = r"""
 WITH l AS (
   SELECT doc_id, i, line, regexp_extract_all(line, '[^\x20\x09-\x0D]+') AS w
@@ -119,6 +139,7 @@ FROM documents t LEFT JOIN marked m ON t.doc_id = m.doc_id GROUP BY t.doc_id
 
 ORACLES = {
     "op10_line_dedup": OP10,
+    "op8_repeated_substrings": OP8,
     "op1_quality_rules": OP1,
     "op2_warc": OP2,
     "op3_benchmark_decontamination": OP3,

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lpindex.llm import decontaminate, line_dedup, near_dedup, oracles, piece_lattice, quality_rules, token_counts, toxicity, url_rules, warc
+from lpindex.llm import decontaminate, line_dedup, near_dedup, oracles, piece_lattice, quality_rules, repeats, token_counts, toxicity, url_rules, warc
 
 #: Fixed values of the contract of op4.
 URL_RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
@@ -57,6 +57,11 @@ def op7_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.classes(docs).select(F.col("__id").alias("doc_id"), F.col("rep_id").alias("class_id"), near_dedup.is_representative().alias("kept"))
 
 
+def op8_repeated_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select("doc_id", "text")
+    return repeats.remove(docs, with_text=False)
+
+
 def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The number and digest of each document's ids, and whether they decode to its text."""
     docs = load(spark, sf_dir, "documents").select("doc_id", "text")
@@ -78,6 +83,7 @@ QUERIES = {
         op5_token_counts,
         op6_toxicity,
         op7_minhash_near_dedup,
+        op8_repeated_substrings,
         op9_sentencepiece,
         op10_line_dedup,
     )
