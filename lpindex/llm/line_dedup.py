@@ -25,18 +25,18 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lpindex.llm.common import clear, skew_left_join, table
+from lpindex.llm.common import clear, table
 
 RESULTS = ("n_lines", "n_removed")
-_SPACE = r"[\x20\x09-\x0D]+"
+_SPACE, _BLANK = r"[\x20\x09-\x0D]+", " \t\n\x0b\x0c\r"
 _DOC = ["__id", "__h1", "__h2"]
 _LINE = ["k1", "k2"]
 #: Fixed number of hash classes that a broadcast filter may have.
-SPOTS = 1 << 21
+SPOTS = 1 << 20
 
 
 def words_of(line: Column) -> Column:
-    return F.split(F.regexp_replace(line, r"^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$", ""), _SPACE)
+    return F.split(F.btrim(line, F.lit(_BLANK)), _SPACE)
 
 
 def _place(no: Column) -> Column:
@@ -73,45 +73,52 @@ def _one_edit(a: Column, b: Column) -> Column:
 def line_table(docs: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = 5) -> DataFrame:
     """A row for each line that has words: its document, number, hashes and half keys."""
     lines = _bodies(docs.select(F.col(key), F.col(text)), text, key).select(*_DOC, F.posexplode(F.split(F.col(text), "\n")).alias("no", "line"))
-    worded = lines.where(F.col("line").rlike(r"[^\x20\x09-\x0D]")).select(*_DOC, "no", words_of(F.col("line")).alias("w"))
+    worded = lines.where(F.btrim("line", F.lit(_BLANK)) != "").select(*_DOC, "no", words_of(F.col("line")).alias("w"))
     hashed = worded.select(*_DOC, "no", F.transform("w", lambda x: F.xxhash64(x)).alias("h"))
     halves = F.when(F.size("h") >= min_words, _half_keys(F.col("h")))
     return hashed.select(*_DOC, "no", F.xxhash64("h").alias("k1"), F.xxhash64(F.lit(7), "h").alias("k2"), halves.alias("halves"))
 
 
-def near_lines(docs: DataFrame, known: DataFrame, text: str, key: str) -> DataFrame:
-    """(k1, k2) of the lines that are one edit from an earlier one.  ``known``: k1, k2, first, halves of all distinct lines."""
-    halves = known.where("halves is not null").select("k1", F.explode("halves").alias("half"))
-    shared = halves.groupBy("half").agg(F.min("k1").alias("a"), F.max("k1").alias("b")).where("a <> b").select("half", F.lit(True).alias("on"))
-    open_keys = table(skew_left_join(halves, shared, ["half"]).where("on").select("k1").distinct())
-    open_lines = known.where("halves is not null").join(open_keys, "k1", "left_semi").select(*_LINE, "first", F.col("first.i").alias("__id"), F.col("first.h1").alias("__h1"), F.col("first.h2").alias("__h2"), F.col("first.no").alias("no"))
-    open_lines = table(open_lines)
+def near_lines(docs: DataFrame, lines: DataFrame, known: DataFrame, text: str, key: str) -> DataFrame:
+    """(k1, k2) of the lines that are one edit from an earlier one.  ``lines``: a row a line; ``known``: k1, k2, first of all distinct lines."""
+    side = F.element_at(F.array(F.lit("first"), F.lit("last")), (F.col("at") % 2 + 1).cast("int"))
+    halves = lines.where("halves is not null").select("k1", F.posexplode("halves").alias("at", "half"))
+    # Tables before joins, and sort-merge at every size: both sides are then shuffled by the join itself, and Spark can split hot keys.
+    shared = table(halves.groupBy("half").agg(F.min("k1").alias("a"), F.max("k1").alias("b")).where("a <> b").select("half"))
+    matched = halves.join(shared.hint("merge"), "half").groupBy("k1").agg(F.max(side == "first").alias("same_first"), F.max(side == "last").alias("same_last"))
+    place = [F.col("first.i").alias("__id"), F.col("first.h1").alias("__h1"), F.col("first.h2").alias("__h2"), F.col("first.no").alias("no")]
+    open_lines = table(known.join(table(matched).hint("merge"), "k1").select(*_LINE, "first", *place, "same_first", "same_last"))
     # Their words: the documents they are first seen in are read again.
     spot = F.pmod(F.col("__h1"), F.lit(SPOTS))
     hosts = _bodies(docs.select(F.col(key), F.col(text)), text, key).join(F.broadcast(open_lines.select(spot.alias("__spot")).distinct()), spot == F.col("__spot"), "left_semi")
-    lines = hosts.select(*_DOC, F.posexplode(F.split(F.col(text), "\n")).alias("no", "line"))
-    same = [lines["__id"].eqNullSafe(open_lines["__id"]), lines["__h1"] == open_lines["__h1"], lines["__h2"] == open_lines["__h2"], lines["no"] == open_lines["no"]]
-    found = lines.join(open_lines.select(*_DOC, "no", *_LINE, "first"), same).select(*_LINE, "first", "line").dropDuplicates(_LINE)
+    split = hosts.select(*_DOC, F.posexplode(F.split(F.col(text), "\n")).alias("no", "line"))
+    same = [split["__id"].eqNullSafe(open_lines["__id"]), split["__h1"] == open_lines["__h1"], split["__h2"] == open_lines["__h2"], split["no"] == open_lines["no"]]
+    found = split.join(open_lines, same).select(*_LINE, "first", "same_first", "same_last", "line").dropDuplicates(_LINE)
     # Ids that follow the order of first places.
-    placed = table(found.orderBy("first").select(F.monotonically_increasing_id().alias("lid"), *_LINE, words_of(F.col("line")).alias("w")))
-
-    h = placed.select("lid", F.transform("w", lambda x: F.xxhash64(x)).alias("h"))
-    without = lambda i: F.concat(F.slice("h", F.lit(1), i - 1), F.slice("h", i + 1, F.size("h")))
-    variants = h.select("lid", F.size("h").alias("n"), F.explode(F.transform(F.sequence(F.lit(0), F.size("h")), lambda i: F.struct(i.alias("i"), F.when(i == 0, F.xxhash64("h")).otherwise(F.xxhash64(without(F.greatest(i, F.lit(1))))).alias("v")))).alias("x"))
-    variants = table(variants.select("lid", "x.i", "x.v", F.when(F.col("x.i") == 0, F.col("n")).otherwise(F.col("n") - 1).alias("m")))
-    whole, cut = variants.where("i = 0"), variants.where("i > 0")
-
-    changed = cut.groupBy("v", "m", "i").agg(F.min("lid").alias("lead"), F.max("lid").alias("last")).where("lead < last").drop("last")
-    pairs = skew_left_join(cut, changed, ["v", "m", "i"]).where("lead < lid").select("lid", "lead")
-    # A whole line and the earliest line that it is a variant of; and the other way round.
-    hosts_of = cut.join(whole.select("v", "m"), ["v", "m"], "left_semi").groupBy("v", "m").agg(F.min("lid").alias("lead"))
-    pairs = pairs.union(whole.join(hosts_of, ["v", "m"]).where("lead < lid").select("lid", "lead"))
-    ends = whole.select("v", "m", F.col("lid").alias("lead"))
-    pairs = pairs.union(skew_left_join(cut, ends.groupBy("v", "m").agg(F.min("lead").alias("lead")), ["v", "m"]).where("lead < lid").select("lid", "lead"))
-    pairs = pairs.distinct()
+    placed = table(found.orderBy("first").select(F.monotonically_increasing_id().alias("lid"), *_LINE, "same_first", "same_last", words_of(F.col("line")).alias("w")))
+
+    # A line's hash joins those of (place, word); without its i-th word, the words behind move up one place.
+    # From one variant to the next two terms change, so all of them cost one pass.
+    joined = lambda x: F.aggregate(x, F.lit(0).cast("long"), lambda acc, y: acc.bitwiseXOR(y))
+    whole_of = joined(F.transform("w", lambda x, j: F.xxhash64(j, x)))
+    first_cut = joined(F.transform(F.slice("w", F.lit(2), F.size("w")), lambda x, j: F.xxhash64(j, x)))
+    turns = F.transform(F.slice("w", F.lit(2), F.size("w")), lambda x, j: F.xxhash64(j, F.get("w", j)).bitwiseXOR(F.xxhash64(j, x)))
+    cuts = F.aggregate(turns, F.array(first_cut), lambda acc, x: F.concat(acc, F.array(F.element_at(acc, -1).bitwiseXOR(x))))
+    h = placed.select("lid", "same_first", "same_last", F.size("w").alias("n"), whole_of.alias("whole"), cuts.alias("cuts"))
+    whole = h.select("lid", F.col("n").alias("m"), F.col("whole").alias("v"))
+    # An edit behind the shared first half, or before the shared last half: the other words needn't be tried.
+    half = F.floor((F.col("n") - 1) / 2)
+    cut = h.select("lid", (F.col("n") - 1).alias("m"), "n", "same_first", "same_last", F.posexplode("cuts").alias("i", "v"))
+    cut = table(cut.where((F.col("same_first") & (F.col("i") >= half)) | (F.col("same_last") & (F.col("i") <= F.col("n") - 1 - half))).select("lid", "m", "i", "v"))
+
+    changed = table(cut.groupBy("v", "m", "i").agg(F.min("lid").alias("lead"), F.max("lid").alias("last")).where("lead < last").drop("last"))
+    pairs = cut.join(changed.hint("merge"), ["v", "m", "i"]).where("lead < lid").select("lid", "lead")
+    # A whole line that is a variant of another: the later one of the two goes.  A variant equals one whole line at most.
+    short = cut.select("v", "m", F.col("lid").alias("x")).join(table(whole).hint("merge"), ["v", "m"])
+    pairs = pairs.union(short.groupBy("lid").agg(F.min("x").alias("lead")).where("lead < lid"))
+    pairs = table(pairs.union(short.where("lid < x").select(F.col("x").alias("lid"), F.col("lid").alias("lead"))).distinct())
     a, b = placed.select("lid", *_LINE, F.col("w").alias("wa")), placed.select(F.col("lid").alias("lead"), F.col("w").alias("wb"))
-    load = skew_left_join(pairs, b, ["lead"])
-    return load.join(a, "lid").where(_one_edit(F.col("wa"), F.col("wb"))).select(*_LINE).distinct()
+    return pairs.join(b, "lead").join(a, "lid").where(_one_edit(F.col("wa"), F.col("wb"))).select(*_LINE).distinct()
 
 
 def dedup(docs: DataFrame, text: str = "text", key: str = "doc_id", min_words: int = 5, near: bool = True) -> DataFrame:
@@ -119,20 +126,27 @@ def dedup(docs: DataFrame, text: str = "text", key: str = "doc_id", min_words: i
     docs = clear(docs, *[r for r in RESULTS if r not in (text, key)])
     lines = table(line_table(docs, text, key, min_words))
     place = _place(F.col("no"))
-    known = lines.groupBy(*_LINE).agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("times"), F.first("halves").alias("halves"))
-    known = table(known)
+    known = table(lines.groupBy(*_LINE).agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("times")))
     if near:
-        gone = table(near_lines(docs, known, text, key).select(*_LINE, F.lit(True).alias("near")))
-        marked = known.join(gone, _LINE, "left")
+        gone = near_lines(docs, lines, known, text, key).select(*_LINE, F.lit(True).alias("near"))
+        marked = known.join(table(gone), _LINE, "left")
     else:
         marked = known.withColumn("near", F.lit(None).cast("boolean"))
-    flags = marked.where("times > 1 or near").select(*_LINE, F.coalesce("near", F.lit(False)).alias("near"), "first")
-    hit = skew_left_join(lines.drop("halves"), flags, _LINE).where("near or first <> struct(__id is null as n, __id as i, __h1 as h1, __h2 as h2, no as no)")
+    flags = table(marked.where("times > 1 or near").select(*_LINE, F.coalesce("near", F.lit(False)).alias("near"), "first"))
+    hit = lines.drop("halves").join(flags.hint("merge"), _LINE).where("near or first <> struct(__id is null as n, __id as i, __h1 as h1, __h2 as h2, no as no)")
     drops = hit.groupBy(*_DOC).agg(F.collect_set("no").alias("__drop"))
+    drops = table(drops.select(F.col("__id").alias("__di"), F.col("__h1").alias("__d1"), F.col("__h2").alias("__d2"), "__drop"))
     body = _bodies(docs, text, key)
-    drops = drops.select(F.col("__id").alias("__di"), F.col("__h1").alias("__d1"), F.col("__h2").alias("__d2"), "__drop")
-    joined = body.join(drops, body["__id"].eqNullSafe(drops["__di"]) & (body["__h1"] == drops["__d1"]) & (body["__h2"] == drops["__d2"]), "left")
+    # Documents that lose nothing needn't be shuffled; a fixed number of hash classes tells most of them.
+    spot = F.pmod(F.col("__h1"), F.lit(SPOTS))
+    marked = body.join(F.broadcast(drops.select(F.pmod(F.col("__d1"), F.lit(SPOTS)).alias("__spot")).distinct()), spot == F.col("__spot"), "left")
+    named = [*docs.columns, *_DOC]
+    calm = marked.where("__spot is null").select(*named, F.lit(None).cast("array<int>").alias("__drop"))
+    near_ = marked.where("__spot is not null").select(*named)
+    same = near_["__id"].eqNullSafe(drops["__di"]) & (near_["__h1"] == drops["__d1"]) & (near_["__h2"] == drops["__d2"])
+    joined = calm.unionByName(near_.join(drops, same, "left").select(*named, "__drop"))
     kept = F.array_join(F.filter(F.split(F.col(text), "\n"), lambda x, i: ~F.array_contains(F.col("__drop"), i)), "\n")
     n_lines = F.when(F.col(text).isNull(), F.lit(0)).otherwise(F.size(F.split(F.col(text), "\n"))).cast("long")
-    out = joined.select(*docs.columns, kept.alias("__kept"), n_lines.alias("n_lines"), F.coalesce(F.size("__drop"), F.lit(0)).cast("long").alias("n_removed"), F.col("__drop").isNotNull().alias("__cut"))
-    return out.withColumn(text, F.when(F.col("__cut"), F.col("__kept")).otherwise(F.col(text))).drop("__kept", "__cut")
+    n_removed = F.coalesce(F.size("__drop"), F.lit(0)).cast("long")
+    fixed = F.when(F.col("__drop").isNotNull(), kept).otherwise(F.col(text)).alias(text)
+    return joined.select(*[fixed if c == text else F.col(c) for c in docs.columns], n_lines.alias("n_lines"), n_removed.alias("n_removed"))
