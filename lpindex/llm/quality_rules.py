@@ -111,7 +111,8 @@ def thresholds(counted: DataFrame, labels: DataFrame, stratum: str = "lang", lab
     held = counted.where(~base_failed()).join(good, F.col(key) == F.col("__k"), "left_semi")
     # How many cutoffs, from the mildest on, each rule's score exceeds; texts are counted by that number.
     grid = F.array(*[F.lit(t) for t in GRID])
-    steps = F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), F.size(F.filter(grid, lambda t, s=rule_score(r): s > t)).alias("over")) for r in RULES]))
+    over = lambda score: F.size(F.filter(grid, lambda t: score > t))
+    steps = F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), over(rule_score(r)).alias("over")) for r in RULES]))
     per = held.select(F.col(stratum).cast("string").alias("__s"), steps.alias("x")).groupBy("__s", "x.rule", "x.over").count()
     most = max_strata * len(RULES) * (len(GRID) + 1)
     rows = per.limit(most + 1).collect()  # a histogram for each stratum, not its texts
