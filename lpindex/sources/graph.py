@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lpindex.sources import dom, families
+from lpindex.storage import cut
 
 ROOT = 0
 
@@ -60,9 +61,14 @@ def _scan(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def load(spark: SparkSession, sf_dir: str, family: str) -> Graph:
-    """One of the families of ``families.FAMILIES`` over the tables in ``sf_dir``."""
+    """One of the families of ``families.FAMILIES`` over the tables in ``sf_dir``.
+
+    The edges are written once and read from there: every step of a query scans that table, not the rules' tables,
+    and the optimizer can't multiply the rules by pushing semi joins into each.
+    """
     if family in families.WEB:
-        return Graph(*dom.web(spark, sf_dir, family == "web_graph"), family)
+        edges, values = dom.web(spark, sf_dir, family == "web_graph")
+        return Graph(cut(edges), values, family)
     rules = families.rules_of(family, "CAST(get_json_object(props, '$.k') AS BIGINT)")
     scans: dict[str, DataFrame] = {}
     edges, values = [], []
@@ -74,7 +80,7 @@ def load(spark: SparkSession, sf_dir: str, family: str) -> Graph:
         if r.value:
             values.append(rows.select(F.expr(r.dst).alias("nid"), F.expr(r.value).cast("string").alias("value")))
     union = lambda parts: reduce(DataFrame.unionByName, parts)
-    return Graph(union(edges), union(values), family)
+    return Graph(cut(union(edges)), union(values), family)
 
 
 def from_rows(spark: SparkSession, edges: list[tuple], values: list[tuple] = ()) -> Graph:
