@@ -62,7 +62,7 @@ def clear(df: DataFrame, *names: str) -> DataFrame:
     return df.drop(*[c for c in df.columns if c.lower() in low])
 
 
-def slices(column: pa.Array, most: int = 4 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def slices(column: pa.Array, most: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Runs of rows of a string column with about ``most`` bytes each (one row at least): first, end, bytes, offsets.
 
     Nulls are empty texts.  Texts are never cut; a longer text makes a run of its own.

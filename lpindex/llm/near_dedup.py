@@ -8,11 +8,12 @@ termination), so a text of n shingles takes about n + m ln m arrivals and not n
 registers hold the same shingle with the probability Jaccard similarity of the weighted sets; with
 ``weights="set"`` (all equal), that is the Jaccard similarity of the sets.
 
-Texts with a band in common are candidates.  Exact copies meet first and take part once.  In each bucket,
-every text is paired with the smallest one only; verified links (exact Jaccard similarity of
-shingle sets, 0.8 or more) make classes; then one text for each class that is left in a bucket is
-paired with those of the other classes, in sub-buckets of bounded size, until a round finds nothing
-new.  So neither copies nor hot buckets are expanded into all pairs.  With 32 bands of 4 rows, a
+Texts with a band in common are candidates.  Exact copies meet first and take part once.  The smallest
+text leads its bucket; every text is paired with the one that leads most of its buckets only; verified links (exact Jaccard similarity of
+shingle sets, 0.8 or more) make classes.  Then the members of all buckets are put in the order of the
+bands that follow, so that the likest stand together, and are paired with the next ones if these are
+of another class, until a round finds nothing new.  So neither copies nor hot buckets are expanded into all pairs:
+a crowded bucket gives a number of pairs in proportion to its size.  With 32 bands of 4 rows, a
 pair at similarity 0.8 shares no band with probability (1 - 0.8**4)**32 = 5e-8.
 
 Defined results: null texts are never duplicates; equal texts, the empty one included, are; texts
@@ -22,6 +23,8 @@ representative is the one with the smallest id (nulls last).  Input columns name
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
@@ -29,11 +32,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from lpindex.llm import bytehash as H
-from lpindex.llm.common import clear, map_texts, skew_left_join, table
+from lpindex.llm.common import map_texts, table
 
 _GOLD = 0x9E3779B97F4A7C15
-#: Members of a sub-bucket that are compared with each other after the first round.
-SUB = 24
+#: Buckets of so many texts are compared throughout; in larger ones, each text with so many that stand next in order.
+SMALL, CROWD_STEPS = 8, 3
 
 
 def shingles(data: np.ndarray, offsets: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -141,8 +144,9 @@ def components(edges: DataFrame) -> DataFrame:
 def _links(pairs: DataFrame, sets: DataFrame, threshold: tuple[int, int]) -> DataFrame:
     """The pairs (a, b) whose shingle sets are similar enough.  A text in many pairs is copied for each 256 of them."""
     load = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / 256).cast("int").alias("chunks"))
+    load = table(load)
     left = sets.join(load, sets.tid == load.a).select("a", F.col("shingles").alias("sa"), F.explode(F.sequence(F.lit(1), "chunks")).alias("chunk"))
-    right = skew_left_join(pairs, load, ["a"]).withColumn("chunk", 1 + F.pmod(F.xxhash64("b"), F.col("chunks")).cast("int")).drop("chunks")
+    right = pairs.join(load, "a").withColumn("chunk", 1 + F.pmod(F.xxhash64("b"), F.col("chunks")).cast("int")).drop("chunks")
     right = right.join(sets.select(F.col("tid").alias("b"), F.col("shingles").alias("sb")), "b")
     up, down = threshold
     common = F.size(F.array_intersect("sa", "sb"))
@@ -150,6 +154,22 @@ def _links(pairs: DataFrame, sets: DataFrame, threshold: tuple[int, int]) -> Dat
     return sized.where((F.col("x") > 0) & (down * F.col("x") >= up * (F.col("na") + F.col("nb") - F.col("x")))).select("a", "b")
 
 
+def _neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pairs of texts from different classes that stand close in a bucket's order: all in small buckets, in a crowd those that also share the next band."""
+    names = ("band", "s1", "tid", "n", "comp")
+    held = {c: np.zeros(0, np.int64) for c in names}
+    for batch in batches:
+        held = {c: np.concatenate([held[c][-SMALL:], batch.column(c).to_numpy(zero_copy_only=False)]) for c in names}
+        band, tid, comp = held["band"], held["tid"], held["comp"]
+        for step in range(1, SMALL):
+            near = (band[:-step] == band[step:]) & (comp[:-step] != comp[step:])
+            near &= (held["n"][:-step] <= SMALL) | ((held["s1"][:-step] == held["s1"][step:]) & (step <= CROWD_STEPS))
+            at = np.flatnonzero(near)
+            if len(at):
+                x, y = tid[at], tid[at + step]
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y))], names=["a", "b"])
+
+
 def _text_ids(body: Column) -> list[Column]:
     return [F.xxhash64(body).alias("__h1"), F.xxhash64(F.lit(99), body).alias("__h2")]
 
@@ -168,9 +188,13 @@ def classes(docs: DataFrame, text: str = "text", key: str = "doc_id", bands: int
     first = F.min(F.struct(F.col("__id").isNull().alias("n"), F.col("__id").alias("i")))
     texts = table(known.groupBy(*_KEYS).agg(first.alias("f"), F.first("bands").alias("bands")).select(*_KEYS, F.col("f.i").alias("first_id"), F.monotonically_increasing_id().alias("tid"), "bands"))
 
-    exploded = texts.select("tid", F.explode("bands").alias("band"))
-    buckets = exploded.groupBy("band").agg(F.min("tid").alias("lead"), F.max("tid").alias("last")).where("lead < last").select("band", "lead")
-    members = table(skew_left_join(exploded, buckets, ["band"]).where("lead is not null"))
+    exploded = texts.select("tid", F.posexplode("bands").alias("i", "band"))
+    # Written first, so that the join below shuffles both sides itself and Spark can split a hot band.
+    buckets = exploded.groupBy("band").agg(F.min("tid").alias("lead"), F.max("tid").alias("last"), F.count(F.lit(1)).alias("n"))
+    buckets = table(buckets.where("lead < last").select("band", "lead", "n"))
+    members = table(exploded.join(buckets, "band"))
+    follow = [F.get("bands", F.pmod(F.col("i") + k, F.size("bands"))).alias(f"s{k}") for k in (1, 2, 3)]
+    members = table(members.join(texts.select("tid", "bands"), "tid").select("band", "tid", "lead", "n", *follow))
     wanted = members.select("tid").distinct().join(texts.select("tid", *_KEYS, "first_id"), "tid")
     # The texts that have a partner are read again; a fixed number of hash classes keeps most others out of the shuffle.
     spots = 1 << 18
@@ -180,36 +204,38 @@ def classes(docs: DataFrame, text: str = "text", key: str = "doc_id", bands: int
     chosen = near.join(wanted, same).select("tid", "__t").dropDuplicates(["tid"])
     sets = table(shingle_sets(chosen, "__t", ["tid"], k))
 
-    pairs = members.where("tid <> lead").select(F.col("lead").alias("a"), F.col("tid").alias("b")).distinct()
+    # The text that leads most of one's buckets is the likeliest to be similar: one pair for each text.
+    pairs = table(members.where("tid <> lead").groupBy(F.col("tid").alias("b")).agg(F.mode("lead", True).alias("a")).select("a", "b"))
     links = table(_links(pairs, sets, threshold))
     label = components(links)
     tried = pairs
     while True:
-        # For each bucket, one text of each class that has members in it.
-        of = members.join(label.withColumnRenamed("id", "tid"), "tid", "left").select("band", "tid", F.coalesce("comp", "tid").alias("comp"))
-        heads = of.groupBy("band", "comp").agg(F.min("tid").alias("tid"))
-        crowd = heads.groupBy("band").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-        open_ = heads.join(crowd, "band").withColumn("sub", F.pmod(F.xxhash64("band", "tid"), F.ceil(F.col("n") / SUB)).cast("int"))
-        grouped = open_.groupBy("band", "sub").agg(F.sort_array(F.collect_list("tid")).alias("t"))
-        inner = F.flatten(F.transform("t", lambda x, i: F.transform(F.slice("t", i + 2, F.size("t")), lambda y: F.struct(x.alias("a"), y.alias("b")))))
-        fresh = grouped.select(F.explode(F.array_distinct(inner)).alias("p")).select("p.a", "p.b").distinct().join(tried, ["a", "b"], "left_anti")
+        of = members.join(label.withColumnRenamed("id", "tid"), "tid", "left").select("band", "s1", "s2", "s3", "tid", "n", F.coalesce("comp", "tid").alias("comp"))
+        order = ["band", "s1", "s2", "s3", "tid"]
+        fresh = of.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_neighbours, "a long, b long").distinct().join(tried, ["a", "b"], "left_anti")
         fresh = table(fresh)
         if fresh.isEmpty():
             break
         more = table(_links(fresh, sets, threshold))
         if more.isEmpty():
             break
-        links, tried = links.union(more), tried.union(fresh)
-        label = components(links)
+        tried = tried.union(fresh)
+        # Only the classes that the new links join change.
+        of = label.withColumnRenamed("comp", "c")
+        ends = more.join(of.withColumnRenamed("id", "a").withColumnRenamed("c", "ca"), "a", "left").join(of.withColumnRenamed("id", "b").withColumnRenamed("c", "cb"), "b", "left")
+        ends = ends.select("a", "b", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
+        joined = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("id").alias("c"), F.col("comp").alias("new"))
+        every = of.select("id", "c").union(ends.select("a", "ca")).union(ends.select("b", "cb")).distinct()
+        label = table(every.join(joined, "c", "left").select("id", F.coalesce("new", "c").alias("comp")))
 
     rank = F.min(F.struct(F.col("first_id").isNull().alias("n"), F.col("first_id").alias("i"), *_KEYS))
     placed = texts.drop("bands").join(label.withColumnRenamed("id", "tid"), "tid", "left").withColumn("comp", F.coalesce("comp", "tid"))
     heads = placed.groupBy("comp").agg(rank.alias("r"), F.count(F.lit(1)).alias("n"))
-    merged = skew_left_join(placed.join(label.select(F.col("id").alias("tid")), "tid", "left_semi"), heads, ["comp"])
+    merged = placed.join(label.select(F.col("id").alias("tid")), "tid", "left_semi").select("tid", "comp").join(table(heads.where("n > 1")), "comp")
     moved = merged.select("tid", F.col("r.i").alias("r_id"), F.col("r.__h1").alias("r_h1"), F.col("r.__h2").alias("r_h2"))
     reps = placed.join(moved, "tid", "left").select(*_KEYS, F.when(F.col("r_h1").isNull(), F.col("first_id")).otherwise(F.col("r_id")).alias("rep_id"), F.coalesce("r_h1", "__h1").alias("rep_h1"), F.coalesce("r_h2", "__h2").alias("rep_h2"))
     rows_ = sketched.drop("bands")
-    copies = skew_left_join(rows_.where("__h1 is not null"), table(reps), _KEYS)
+    copies = rows_.where("__h1 is not null").join(table(reps), _KEYS)
     alone = rows_.where("__h1 is null").select("__id", *_KEYS, F.col("__id").alias("rep_id"), F.lit(None).cast("long").alias("rep_h1"), F.lit(None).cast("long").alias("rep_h2"))
     return copies.unionByName(alone)
 
