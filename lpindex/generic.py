@@ -1 +1,129 @@
-"""Operator queries on the given tables."""
+"""Operator queries on the given tables: what users of the engine need around it."""
+
+from __future__ import annotations
+
+from pyspark.sql import Window
+from pyspark.sql import functions as F
+
+from lpindex.catalog import load, query
+from lpindex.functions import paths as fp
+
+
+@query("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 2) AS net FROM lineitem WHERE l_returnflag = 'R' AND l_discount > 0.05")
+def scan_filter_project(spark, sf_dir):
+    rows = load(spark, sf_dir, "lineitem").where("l_returnflag = 'R' AND l_discount > 0.05")
+    return rows.select("l_orderkey", "l_linenumber", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("net"))
+
+
+@query("SELECT p_partkey, p_name FROM part WHERE p_name LIKE '%ring%' OR p_size BETWEEN 10 AND 12")
+def like_filter(spark, sf_dir):
+    return load(spark, sf_dir, "part").where(F.col("p_name").like("%ring%") | F.col("p_size").between(10, 12)).select("p_partkey", "p_name")
+
+
+@query("SELECT c_custkey, label, value FROM (SELECT c_custkey, c_name AS name, c_mktsegment AS segment FROM customer) UNPIVOT (value FOR label IN (name, segment))")
+def leaf_unpivot(spark, sf_dir):
+    rows = load(spark, sf_dir, "customer").select("c_custkey", F.col("c_name").alias("name"), F.col("c_mktsegment").alias("segment"))
+    return rows.unpivot("c_custkey", ["name", "segment"], "label", "value")
+
+
+@query("SELECT r_name, n_name FROM nation JOIN region ON n_regionkey = r_regionkey")
+def fk_edge_join_broadcast(spark, sf_dir):
+    return load(spark, sf_dir, "nation").join(F.broadcast(load(spark, sf_dir, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("r_name", "n_name")
+
+
+@query("SELECT o_orderkey, count(*) AS items FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderkey")
+def fk_edge_join_merge(spark, sf_dir):
+    items = load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("o_orderkey"))
+    return load(spark, sf_dir, "orders").select("o_orderkey").hint("merge").join(items, "o_orderkey").groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("items"))
+
+
+@query("SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
+def orders_without_items(spark, sf_dir):
+    return load(spark, sf_dir, "orders").select("o_orderkey").join(load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("o_orderkey")), "o_orderkey", "left_anti")
+
+
+@query("SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT')")
+def customers_with_urgent(spark, sf_dir):
+    urgent = load(spark, sf_dir, "orders").where("o_orderpriority = '1-URGENT'").select(F.col("o_custkey").alias("c_custkey"))
+    return load(spark, sf_dir, "customer").select("c_custkey").join(urgent, "c_custkey", "left_semi")
+
+
+@query("""SELECT p.event_id AS purchase_id, v.event_id AS view_id FROM
+ (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS r FROM events) p ASOF LEFT JOIN
+ (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS r FROM events) WHERE event_type = 'view') v
+ ON p.user_id = v.user_id AND p.r > v.r WHERE p.event_type = 'purchase'""")
+def last_view_before_purchase(spark, sf_dir):
+    """As-of pairing by one window a user instead of a range join."""
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    view = F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(w)
+    return load(spark, sf_dir, "events").withColumn("view_id", view).where("event_type = 'purchase'").select(F.col("event_id").alias("purchase_id"), "view_id")
+
+
+@query("SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS quantity FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")
+def workload_rollup(spark, sf_dir):
+    return load(spark, sf_dir, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").cast("long").alias("quantity"))
+
+
+@query("SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")
+def workload_cube(spark, sf_dir):
+    return load(spark, sf_dir, "orders").cube("o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT conv_id, turn, lag(role) OVER (PARTITION BY conv_id ORDER BY turn) AS before, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS after FROM conversations")
+def reply_pairs(spark, sf_dir):
+    w = Window.partitionBy("conv_id").orderBy("turn")
+    return load(spark, sf_dir, "conversations").select("conv_id", "turn", F.lag("role").over(w).alias("before"), F.lead("role").over(w).alias("after"))
+
+
+@query("""SELECT event_type, day, CAST(sum(n) OVER (PARTITION BY event_type ORDER BY day RANGE BETWEEN 6 PRECEDING AND CURRENT ROW) AS BIGINT) AS week
+FROM (SELECT event_type, datediff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS day, count(*) AS n FROM events GROUP BY ALL)""")
+def moving_support_7d(spark, sf_dir):
+    daily = load(spark, sf_dir, "events").groupBy("event_type", F.datediff("ts", F.lit("2024-01-01").cast("date")).cast("long").alias("day")).agg(F.count(F.lit(1)).alias("n"))
+    w = Window.partitionBy("event_type").orderBy("day").rangeBetween(-6, 0)
+    return daily.select("event_type", "day", F.sum("n").over(w).cast("long").alias("week"))
+
+
+@query("SELECT event_type, CAST(sum(CAST(json_extract(props, '$.k') AS BIGINT)) AS BIGINT) AS total FROM events GROUP BY event_type")
+def props_json(spark, sf_dir):
+    return load(spark, sf_dir, "events").groupBy("event_type").agg(F.sum(F.get_json_object("props", "$.k").cast("long")).alias("total"))
+
+
+@query("SELECT CAST(range AS BIGINT) AS qid, (range * 2654435761 + 40503) % 4294967296 AS h FROM range(0, 100)")
+def draw_hash(spark, sf_dir):
+    from lpindex.operators.workload import draw
+
+    return spark.range(100).select(F.col("id").alias("qid"), draw(F.col("id"), 1).alias("h"))
+
+
+@query("SELECT page_id, list_contains(s, 'en') AS has_en, len(s) AS parts FROM (SELECT page_id, string_split(url, '/') AS s FROM pages)")
+def path_arrays(spark, sf_dir):
+    steps = F.split("url", "/")
+    return load(spark, sf_dir, "pages").select("page_id", fp.contains_col(steps, F.array(F.lit("en"))).alias("has_en"), F.size(steps).cast("long").alias("parts"))
+
+
+@query("SELECT label, count(*) AS n, CAST(round(sum(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * x))) / count(*), 3) * 1000 AS BIGINT) AS mean_norm FROM embeddings GROUP BY label")
+def vector_norms(spark, sf_dir):
+    norm = F.aggregate("embedding", F.lit(0.0), lambda acc, x: acc + x.cast("double") * x.cast("double"))
+    return load(spark, sf_dir, "embeddings").groupBy("label").agg(F.count(F.lit(1)).alias("n"), (F.round(F.sum(norm) / F.count(F.lit(1)), 3) * 1000).cast("long").alias("mean_norm"))
+
+
+@query("SELECT date_trunc('week', ts) AS week, count(*) AS n FROM events GROUP BY 1")
+def log_by_week(spark, sf_dir):
+    return load(spark, sf_dir, "events").groupBy(F.date_trunc("week", "ts").cast("timestamp_ntz").alias("week")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("WITH RECURSIVE w(k) AS (SELECT 3 UNION SELECT n_nationkey * 10 + 4 FROM nation JOIN w ON w.k = 3 AND n_regionkey = 0) SELECT count(*) AS n FROM w")
+def region_descendants_recursive(spark, sf_dir):
+    return load(spark, sf_dir, "nation").where("n_regionkey = 0").agg((F.count(F.lit(1)) + 1).alias("n"))
+
+
+@query("SELECT event_id FROM events WHERE event_id % 10 = 3")
+def log_sample(spark, sf_dir):
+    """A sampling operator: a tenth of the log by its key."""
+    return load(spark, sf_dir, "events").where("event_id % 10 = 3").select("event_id")
+
+
+@query("SELECT event_type FROM events GROUP BY event_type HAVING count(*) > (SELECT avg(n) FROM (SELECT count(*) AS n FROM events GROUP BY event_type))")
+def scalar_exists_subqueries(spark, sf_dir):
+    counts = load(spark, sf_dir, "events").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    return counts.join(F.broadcast(counts.agg(F.avg("n").alias("mean"))), F.col("n") > F.col("mean")).select("event_type")
