@@ -12,8 +12,7 @@ without a shuffle.
 
 Defined results: null and empty texts have no features and get the score of the bias; null
 labels and ids teach nothing; an id with several labels counts as toxic if one of them is; equal
-rows get equal results; without labelled rows the model is empty and every score is the prior 0.5
-raised to no class (predicted stays 0 as the bias is negative).
+rows get equal results; without labelled rows the model is a bias of -1, so nothing is toxic.
 """
 
 from __future__ import annotations
@@ -72,7 +71,7 @@ def ftrl(examples: list[np.ndarray], labels: np.ndarray, size: int, epochs: int,
     return weight(z, n), float(-bz / ((beta + np.sqrt(bn)) / alpha)) if len(labels) else -1.0
 
 
-def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", text: str = "text", key: str = "doc_id", max_rows: int = 30_000, bits: int = 20, epochs: int = 3, alpha: float = 0.2, beta: float = 1.0, l1: float = 1.0, l2: float = 1.0, train_only: Column | None = None) -> pd.DataFrame:
+def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", text: str = "text", key: str = "doc_id", max_rows: int = 12_000, bits: int = 20, epochs: int = 8, alpha: float = 1.0, beta: float = 1.0, l1: float = 4.0, l2: float = 1.0, train_only: Column | None = None) -> pd.DataFrame:
     """The non-zero weights as a frame of (slot, weight); slot -1 is the bias."""
     taught = labels.where(F.col(key).isNotNull() & F.col(label).isNotNull() & (train_only if train_only is not None else ~held_out(F.col(key))))
     taught = taught.groupBy(F.col(key).alias("__k")).agg(F.max(F.col(label).cast("int")).alias("__y"))
