@@ -1,10 +1,10 @@
 """Burrows-Wheeler transforms of shards, and their merge by interleave refinement (numpy).
 
 A shard is a set of byte strings.  Its transform holds, in the order of its suffixes (up to a given depth),
-the byte before each suffix and where the suffix one byte longer stands.  Merging starts from
-the shards one after the other, which is right for prefixes of length 0, and refines this interleave:
-sorting it stably by the bytes before its suffixes gives the one for prefixes a byte longer.  No suffix is compared
-with another.  Blocks of suffixes that agree so far are kept apart; a suffix that is alone in its block is done, its
+the bytes before each suffix (seven at a time, as one symbol) and where the suffix that begins with them stands.  Merging
+interleaves the shards by their first bytes and refines this:
+sorting the interleave stably by the symbols before its suffixes gives the one for prefixes seven bytes longer.
+No suffix is compared with another, and none is sorted again.  Blocks of suffixes that agree so far are kept apart; a suffix that is alone in its block is done, its
 longest common prefix with any other being the length before, and leaves the refinement.  What is left
 at the wanted depth are the repeated intervals.
 """
@@ -13,7 +13,7 @@ from __future__ import annotations
 
 import numpy as np
 
-#: Symbols are bytes plus one; 0 ends a string and equals nothing.
+#: Bytes in a symbol.  A byte counts one up; 0 ends a string and equals nothing.
 _PACK = 7
 
 
@@ -27,87 +27,106 @@ def _concat(strings: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return raw, starts
 
 
+def _order(keys: np.ndarray) -> np.ndarray:
+    """Stable order of small non-negative keys: one sort of (key, place) as single numbers."""
+    n = len(keys)
+    bits = max(1, (n - 1).bit_length())
+    if n and int(keys.max()) >> (63 - bits):
+        return np.argsort(keys, kind="stable")
+    return np.sort(keys << bits | np.arange(n)) & ((1 << bits) - 1)
+
+
+def _packed(text: np.ndarray, ahead: bool) -> np.ndarray:
+    """The ``_PACK`` symbols from each position on, or those before it, as one number; nothing beyond a string's end counts."""
+    n = len(text)
+    room = np.zeros(_PACK, np.uint16)
+    wide = (np.concatenate([text, room]) if ahead else np.concatenate([room, text])).astype(np.int64)
+    key, alive = np.zeros(n, np.int64), np.ones(n, bool)
+    for j in range(_PACK):
+        part = wide[j : j + n] if ahead else wide[_PACK - 1 - j : _PACK - 1 - j + n]
+        key |= np.where(alive, part, 0) << 9 * (_PACK - 1 - j if ahead else j)
+        alive &= part > 0
+    if not ahead:  # with fewer symbols before it, a suffix can't be prolonged so far
+        key[~alive] = 0
+    return key
+
+
 class Shard:
-    """``before``: the symbol before each suffix in order; ``longer``: the place of the suffix that it begins;
-    ``first``: each suffix's first symbol; ``at``: its position in the shard's text."""
+    """``before``: the symbols before each suffix in order, 0 if there are too few; ``longer``: the place of the suffix that they begin;
+    ``first``: each suffix's first symbols; ``at``: its position in the shard's text."""
 
     def __init__(self, strings: list[bytes], depth: int) -> None:
         text, self.starts = _concat(strings)
         n = len(text)
-        padded = np.concatenate([text, np.zeros(_PACK, np.uint16)]).astype(np.uint64)
-        key, alive = np.zeros(n, np.uint64), np.ones(n, bool)
-        for j in range(_PACK):  # what follows an end doesn't count
-            key = (key << np.uint64(9)) | np.where(alive, padded[j : j + n], np.uint64(0))
-            alive &= padded[j : j + n] > 0
-        order = np.argsort(key, kind="stable")
+        key = _packed(text, ahead=True)
+        order = np.argsort(key)
         rank, width = np.empty(n, np.int64), _PACK
         sorted_key = key[order]
         new = np.ones(n, bool)
         new[1:] = sorted_key[1:] != sorted_key[:-1]
-        head = np.maximum.accumulate(np.where(new, np.arange(n), 0))
-        rank[order] = head
+        rank[order] = np.maximum.accumulate(np.where(new, np.arange(n), 0))
         #: Where the text ends after each suffix: ranks beyond it mustn't be read.
-        end = np.append(np.append(self.starts[1:], n) - 1, n - 1) if len(self.starts) else np.zeros(1, np.int64)
-        stop = end[np.searchsorted(self.starts, np.arange(n), "right") - 1] if n else np.zeros(0, np.int64)
-        while width < depth:
-            size = np.diff(np.append(np.flatnonzero(new), n))
-            tied = np.flatnonzero(np.repeat(size > 1, size))  # places in ``order``
-            if not len(tied):
-                break
+        stop = np.repeat(np.append(self.starts[1:], n) - 1, np.diff(np.append(self.starts, n))) if n else np.zeros(0, np.int64)
+        head = np.flatnonzero(new)
+        size = np.diff(np.append(head, n))
+        tied = np.flatnonzero(np.repeat(size > 1, size))  # places whose suffixes agree with a neighbour's so far
+        while width < depth and len(tied):
             who = order[tied]
             reach = who + width
             second = np.where(reach <= stop[who], rank[np.minimum(reach, n - 1)] + 1, 0)
-            again = np.lexsort((second, rank[who]))
-            order[tied] = who[again]
-            changed = np.zeros(len(tied), bool)
-            a, b = rank[who][again], second[again]
-            changed[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
-            new = new.copy()
-            new[tied[changed]] = True
-            head = np.maximum.accumulate(np.where(new, np.arange(n), 0))
-            rank = rank.copy()
-            rank[order] = head
+            pair = rank[who] * (n + 1) + second
+            again = np.argsort(pair)
+            who, pair = who[again], pair[again]
+            order[tied] = who
+            change = np.ones(len(tied), bool)
+            change[1:] = pair[1:] != pair[:-1]
+            rank[who] = tied[np.maximum.accumulate(np.where(change, np.arange(len(tied)), 0))]
+            head = np.flatnonzero(change)
+            size = np.diff(np.append(head, len(tied)))
+            tied = tied[np.repeat(size > 1, size)]
             width *= 2
         place = np.empty(n, np.int64)
         place[order] = np.arange(n)
-        before = np.concatenate([[0], text[:-1]]).astype(np.uint16)
-        self.at, self.first = order, text[order]
-        self.before = before[order]
-        self.longer = place[np.maximum(order - 1, 0)]
+        self.at, self.first = order, key[order]
+        self.before = _packed(text, ahead=False)[order]
+        self.longer = place[np.maximum(order - _PACK, 0)]
 
 
 def merge(shards: list[Shard], depth: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The suffixes whose first ``depth`` bytes occur more than once: shard numbers, positions and block numbers.
 
-    Blocks, numbered in the order of their strings, are the repeated intervals of the merged transform.
+    Blocks, numbered in the order of their strings, are the repeated intervals of the merged transform.  Each
+    round refines the interleave by ``_PACK`` bytes; the first one takes what is over.
     """
-    sizes = np.array([len(s.at) for s in shards], np.int64)
-    base = np.concatenate([[0], np.cumsum(sizes)])[:-1]
-    before = np.concatenate([s.before for s in shards]) if shards else np.zeros(0, np.uint16)
-    longer = np.concatenate([s.longer + b for s, b in zip(shards, base, strict=True)]) if shards else np.zeros(0, np.int64)
-    first = np.concatenate([s.first for s in shards]) if shards else np.zeros(0, np.uint16)
-    order = np.argsort(first, kind="stable")
-    order = order[first[order] > 0]
-    block = first[order].astype(np.int64)
-    for length in range(1, depth + 1):
-        if length > 1:
+    join = lambda parts: np.concatenate([np.zeros(0, np.int64), *parts])
+    base = np.concatenate([[0], np.cumsum([len(s.at) for s in shards])])[:-1].astype(np.int64)
+    longer = join([s.longer + b for s, b in zip(shards, base, strict=True)])
+    # Symbols before a suffix as small numbers in the same order; 0 stays 0.
+    symbols, before = np.unique(join([[0], *[s.before for s in shards]]).astype(np.int64), return_inverse=True)
+    before = before[1:]
+    over = depth % _PACK or _PACK
+    first = join([s.first for s in shards]).astype(np.int64)
+    whole = (first >> 9 * (_PACK - over) & 511) > 0  # as many symbols before the end
+    order = np.flatnonzero(whole)
+    order = order[np.argsort(first[order] >> 9 * (_PACK - over), kind="stable")]
+    c = first[order] >> 9 * (_PACK - over)
+    block = np.zeros(len(order), np.int64)
+    for length in range(over, depth + 1, _PACK):
+        if length > over:
             c = before[order]
             some = c > 0
             order, block, c = order[some], block[some], c[some]
-            turn = np.argsort(c, kind="stable")
-            order, block, c = longer[order[turn]], block[turn], c[turn].astype(np.int64)
-        else:
-            c = block
+            turn = _order(c)
+            order, block, c = longer[order[turn]], block[turn], c[turn]
         if not len(order):
             break
         new = np.ones(len(order), bool)
         new[1:] = (c[1:] != c[:-1]) | (block[1:] != block[:-1])
-        heads = np.flatnonzero(new)
-        size = np.diff(np.append(heads, len(order)))
-        several = np.repeat(size > 1, size)
-        order = order[several]
-        block = np.repeat(np.arange(int((size > 1).sum())), size[size > 1])
-    at = np.concatenate([s.at for s in shards])[order] if shards else np.zeros(0, np.int64)
+        size = np.diff(np.append(np.flatnonzero(new), len(order)))
+        several = size > 1
+        order = order[np.repeat(several, size)]
+        block = np.repeat(np.arange(int(several.sum())), size[several])
+    at = join([s.at for s in shards]).astype(np.int64)[order]
     return np.searchsorted(base, order, "right") - 1, at, block
 
 

@@ -9,8 +9,9 @@ The distinct runs that remain are dealt by anchor to buckets of bounded size.  I
 transforms, these are merged by interleave refinement (``bwt_merge``), and the blocks that still have several suffixes at
 depth ``width`` are the repeated intervals.  They go back to the runs and to the documents.
 
-An anchor with more than ``crowd`` distinct runs (the edge of a passage that a great many documents share)
-is dealt start by start instead: strings with unlike hashes part ways before their bytes are moved.
+The runs of an anchor with more than ``crowd`` distinct ones (the edge of a passage that a great many documents share)
+are cut into parts of 32 starts, then 8, then 1, as long as a crowd remains: a part's anchor is the hash of all that its
+strings have in common, so runs that only agree elsewhere part ways before their bytes are moved.
 
 Defined results: null texts are empty; documents with less than ``width`` bytes lose nothing; equal rows are copies of
 each other, so both lose what they share; ids may be null or repeat.
@@ -20,6 +21,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +32,7 @@ from pyspark.sql import types as T
 
 from lpindex.llm import bytehash as H
 from lpindex.llm.bwt_merge import repeated
-from lpindex.llm.common import slices, table
+from lpindex.llm.common import slices, small_batches, table
 
 GRAM = 40
 _DOC = ["__id", "__h1", "__h2"]
@@ -52,7 +54,7 @@ def _least(values: np.ndarray, width: int) -> np.ndarray:
 
 
 def runs_of(data: np.ndarray, offsets: np.ndarray, width: int) -> tuple[np.ndarray, ...]:
-    """Of all texts: owner, first start, starts, anchor hash and content hash of each run."""
+    """Of all texts: owner, first start, starts, the anchor's distance from the first, anchor hash and content hash of each run."""
     found: list[tuple] = []
     sizes = np.diff(offsets)
     # Pieces of long texts overlap, so that every start has its bytes; a run may be cut there.
@@ -81,38 +83,49 @@ def runs_of(data: np.ndarray, offsets: np.ndarray, width: int) -> tuple[np.ndarr
         count = np.diff(np.append(head, len(starts)))
         lo = starts[head]
         owner = np.searchsorted(offsets, lo + a, "right") - 1
-        found.append((owner, lo + a - offsets[owner], count, gram[anchor[head]], H.spans(sums, lo, lo + count - 1 + width)))
+        found.append((owner, lo + a - offsets[owner], count, anchor[head] - lo, gram[anchor[head]], H.spans(sums, lo, lo + count - 1 + width)))
     if not found:
-        return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.uint64, np.uint64))
+        return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.int64, np.uint64, np.uint64))
     return tuple(np.concatenate(x) for x in zip(*found, strict=True))
 
 
 def _bodies(docs: DataFrame, text: str, key: str) -> DataFrame:
+    small_batches(docs.sparkSession)
     body = F.coalesce(F.col(text), F.lit(""))
     return docs.select(F.col(key).alias("__id"), F.xxhash64(body).alias("__h1"), F.xxhash64(F.lit(99), body).alias("__h2"), body.alias("__t"))
 
 
+_RUN_COLUMNS = ["lo", "n", "off", "anchor", "content"]
+
+
+def _run_schema(body: DataFrame) -> T.StructType:
+    kinds = [T.IntegerType(), T.IntegerType(), T.IntegerType(), T.LongType(), T.LongType()]
+    return T.StructType([*body.select(*_DOC).schema.fields, *[T.StructField(c, t) for c, t in zip(_RUN_COLUMNS, kinds, strict=True)]])
+
+
+def _run_batch(doc: pa.RecordBatch, lo, n, off, anchor, content) -> pa.RecordBatch:
+    more = [*[pa.array(x.astype(np.int32)) for x in (lo, n, off)], *[pa.array(x.view(np.int64)) for x in (anchor, content)]]
+    return pa.RecordBatch.from_arrays([*doc.columns, *more], names=[*_DOC, *_RUN_COLUMNS])
+
+
 def run_table(body: DataFrame, width: int) -> DataFrame:
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo, hi, data, offsets in slices(batch.column(3)):
-                owner, first, count, anchor, content = runs_of(data, offsets, width)
-                doc = batch.select(_DOC).slice(lo, hi - lo).take(pa.array(owner))
-                more = [pa.array(first.astype(np.int32)), pa.array(count.astype(np.int32)), pa.array(anchor.view(np.int64)), pa.array(content.view(np.int64))]
-                yield pa.RecordBatch.from_arrays([*doc.columns, *more], names=[*_DOC, "lo", "n", "anchor", "content"])
+                owner, *run = runs_of(data, offsets, width)
+                yield _run_batch(batch.select(_DOC).slice(lo, hi - lo).take(pa.array(owner)), *run)
 
-    schema = T.StructType([*body.select(*_DOC).schema.fields, T.StructField("lo", T.IntegerType()), T.StructField("n", T.IntegerType()), T.StructField("anchor", T.LongType()), T.StructField("content", T.LongType())])
-    return body.mapInArrow(cut, schema)
+    return body.mapInArrow(cut, _run_schema(body))
 
 
 def _with_texts(body: DataFrame, places: DataFrame) -> DataFrame:
     """The texts of the documents of ``places`` (one row a run), each with its runs."""
-    runs = places.groupBy(*_DOC).agg(F.collect_list(F.struct("lo", "n", "anchor", "content", "times")).alias("runs"))
+    runs = places.groupBy(*_DOC).agg(F.collect_list(F.struct(*[c for c in places.columns if c not in _DOC])).alias("runs"))
     spot = F.pmod(F.col("__h1"), F.lit(1 << 18))
     near = body.join(F.broadcast(runs.select(spot.alias("__spot")).distinct()), spot == F.col("__spot"), "left_semi")
     same = near["__id"].eqNullSafe(runs["__id"]) & (near["__h1"] == runs["__h1"]) & (near["__h2"] == runs["__h2"])
     # Of equal rows one is enough, and each gives the same.
-    return near.join(runs, same).select(near["__id"].alias("__id"), near["__t"].alias("__t"), "runs")
+    return near.join(runs, same).select(*[near[c].alias(c) for c in _DOC], near["__t"].alias("__t"), "runs")
 
 
 _CUT = "anchor long, content long, times long, piece binary"
@@ -123,7 +136,7 @@ def _pieces(texts: DataFrame, width: int) -> DataFrame:
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for text, runs in zip(batch.column(1), batch.column(2), strict=True):
+            for text, runs in zip(batch.column(3), batch.column(4), strict=True):
                 raw, rows = text.as_py().encode(), runs.as_py()
                 yield pa.RecordBatch.from_arrays(
                     [*[pa.array([r[c] for r in rows], pa.int64()) for c in ("anchor", "content", "times")], pa.array([raw[r["lo"] : r["lo"] + r["n"] - 1 + width] for r in rows], pa.binary())],
@@ -133,24 +146,28 @@ def _pieces(texts: DataFrame, width: int) -> DataFrame:
     return texts.mapInArrow(cut, _CUT).dropDuplicates(["anchor", "content"])
 
 
-def _windows(texts: DataFrame, width: int) -> DataFrame:
-    """Each start of the runs by itself: a window's own anchor (with its distance) and content."""
+def _split(texts: DataFrame, width: int, part: int) -> DataFrame:
+    """The runs cut into parts of ``part`` starts, counted from the anchor; a part's own anchor is what all its strings have in common."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for text, runs in zip(batch.column(1), batch.column(2), strict=True):
+            for i, (text, runs) in enumerate(zip(batch.column(3), batch.column(4), strict=True)):
                 rows = runs.as_py()
                 sums = H.prefix(np.frombuffer(text.as_py().encode(), np.uint8))
-                count = np.array([r["n"] for r in rows])
-                which = np.repeat(np.arange(len(rows)), count)
-                off = np.arange(len(which)) - np.repeat(np.cumsum(count) - count, count)
-                at = np.array([r["lo"] for r in rows])[which] + off
-                whole = H.spans(sums, at, at + width)
-                anchor = H.mix(whole ^ np.array([r["anchor"] for r in rows], np.int64).view(np.uint64)[which])
-                col = lambda c, w=which, r=rows: pa.array(np.array([x[c] for x in r], np.int64)[w])
-                yield pa.RecordBatch.from_arrays([col("anchor"), col("content"), col("times"), pa.array(off.astype(np.int32)), pa.array(anchor.view(np.int64)), pa.array(whole.view(np.int64))], names=["anchor", "content", "times", "off", "w_anchor", "w_content"])
-
-    return texts.mapInArrow(cut, "anchor long, content long, times long, off int, w_anchor long, w_content long")
+                lo, n, off, anchor = (np.array([r[c] for r in rows], np.int64) for c in ("lo", "n", "off", "anchor"))
+                # Cells of starts by their distance from the anchor, from the nearest to the farthest.
+                near, far = (off - n + 1) // part, off // part
+                which = np.repeat(np.arange(len(rows)), far - near + 1)
+                cell = np.arange(len(which)) - np.repeat(np.cumsum(far - near + 1) - (far - near + 1), far - near + 1) + near[which]
+                at = lo[which] + off[which]
+                first = np.maximum(lo[which], at - cell * part - part + 1)
+                last = np.minimum(lo[which] + n[which] - 1, at - cell * part)
+                common = H.spans(sums, at - cell * part, at - cell * part - part + 1 + width)
+                own = H.mix(common ^ H.mix(anchor[which].view(np.uint64) + np.uint64(part) * cell.astype(np.uint64)))
+                doc = batch.select(_DOC).take(pa.array(np.full(len(which), i)))
+                yield _run_batch(doc, first, last - first + 1, at - first, own, H.spans(sums, first, last + width))
+
+    return texts.mapInArrow(cut, _run_schema(texts))
 
 
 def _verdicts(pieces: DataFrame, width: int, total: int, bucket_bytes: int) -> DataFrame:
@@ -175,37 +192,39 @@ def _verdicts(pieces: DataFrame, width: int, total: int, bucket_bytes: int) -> D
     return dealt.groupBy("bucket").applyInArrow(decide, schema)
 
 
-def spans_of(docs: DataFrame, text: str = "text", key: str = "doc_id", width: int = 200, crowd: int = 1000, bucket_bytes: int = 3 << 20) -> DataFrame:
-    """(__id, __h1, __h2, starts): for each document with repeated strings, ranges of their starts."""
+def _repeated_anchors(runs: DataFrame) -> DataFrame:
+    again = table(runs.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("anchor"))
+    return table(runs.join(again, "anchor"))
+
+
+def spans_of(docs: DataFrame, text: str = "text", key: str = "doc_id", width: int = 200, crowd: int = 1000, bucket_bytes: int = 1 << 20) -> DataFrame:
+    """(__id, __h1, __h2, starts): for each document with repeated strings, ranges of their starts in any order."""
     if width < 2 * GRAM:
         raise ValueError(f"width must be {2 * GRAM} or more")
     body = _bodies(docs, text, key)
-    runs = table(run_table(body, width))
-    again = table(runs.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("anchor"))
-    shared = table(runs.join(again, "anchor"))
-    first = [F.first(c).alias(c) for c in (*_DOC, "lo", "n")]
-    distinct = table(shared.groupBy("anchor", "content").agg(F.count(F.lit(1)).alias("times"), *first))
-    crowded = table(distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > crowd).select("anchor"))
+    rows, calm_rows = _repeated_anchors(table(run_table(body, width))), []
+    for part in (32, 8, 1, 0):
+        distinct = rows.groupBy("anchor", "content").agg(F.count(F.lit(1)).alias("times"), *[F.first(c).alias(c) for c in (*_DOC, "lo", "n")])
+        distinct = table(distinct)
+        crowded = table(distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > crowd).select("anchor"))
+        if not part or crowded.isEmpty():  # single starts with one anchor are equal
+            calm_rows.append((rows, distinct))
+            break
+        calm_rows.append((rows.join(crowded, "anchor", "left_anti"), distinct.join(crowded, "anchor", "left_anti")))
+        rows = _repeated_anchors(table(_split(_with_texts(body, rows.join(crowded, "anchor", "left_semi")), width, part)))
     bytes_of = lambda d: d.agg(F.coalesce(F.sum(F.col("n") + width - 1), F.lit(0)).alias("s")).first()["s"]
-    if crowded.isEmpty():
-        calm = distinct
-    else:
-        calm = distinct.join(crowded, "anchor", "left_anti")
-        packed = distinct.join(crowded, "anchor", "left_semi")
-        single = table(_windows(_with_texts(body, packed), width).dropDuplicates(["anchor", "content", "off"]))
-        groups = single.groupBy("w_anchor", "w_content").agg(F.sum("times").alias("times"), F.min(F.struct("anchor", "content", "off")).alias("where")).where("times > 1")
-        place = groups.select(F.col("where.anchor").alias("anchor"), F.col("where.content").alias("content"), F.col("where.off").alias("off"), "w_anchor", "w_content", F.col("times").alias("w_times"))
-        at = place.join(packed, ["anchor", "content"]).select(*_DOC, (F.col("lo") + F.col("off")).alias("lo"), F.lit(1).alias("n"), F.col("w_anchor").alias("anchor"), F.col("w_content").alias("content"), F.col("w_times").alias("times"))
-        calm = calm.select(*_DOC, "lo", "n", "anchor", "content", "times").unionByName(at)
-    calm = table(calm.select(*_DOC, "lo", "n", "anchor", "content", "times"))
-    found = table(_verdicts(_pieces(_with_texts(body, calm), width), width, bytes_of(calm), bucket_bytes))
-    if not crowded.isEmpty():
-        back = single.join(found.select(F.col("anchor").alias("w_anchor"), F.col("content").alias("w_content")), ["w_anchor", "w_content"])
-        back = back.groupBy("anchor", "content").agg(F.collect_list(F.struct(F.col("off").alias("first"), F.col("off").alias("last"))).alias("spans"))
-        found = table(found.unionByName(back))
+    shared = reduce(DataFrame.unionByName, [r.select(*_DOC, "lo", "anchor", "content") for r, _ in calm_rows])
+    calm = table(reduce(DataFrame.unionByName, [d.select(*_DOC, "lo", "n", "anchor", "content", "times") for _, d in calm_rows]))
+    # Equal runs that are all there is of their anchor have nothing else to be compared with.
+    rivals = table(calm.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("anchor"))
+    contested = table(calm.join(rivals, "anchor", "left_semi"))
+    whole = F.array(F.struct(F.lit(0).alias("first"), (F.col("n") - 1).alias("last")))
+    alone = calm.join(rivals, "anchor", "left_anti").where("times > 1").select("anchor", "content", whole.alias("spans"))
+    decided = _verdicts(_pieces(_with_texts(body, contested), width), width, bytes_of(contested), bucket_bytes)
+    found = table(decided.unionByName(alone))
     hits = shared.join(found, ["anchor", "content"])
     moved = F.transform("spans", lambda x: F.struct((x["first"] + F.col("lo")).alias("first"), (x["last"] + F.col("lo")).alias("last")))
-    return hits.groupBy(*_DOC).agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list(moved)))).alias("starts"))
+    return hits.groupBy(*_DOC).agg(F.flatten(F.collect_list(moved)).alias("starts"))
 
 
 def remove(docs: DataFrame, text: str = "text", key: str = "doc_id", width: int = 200, with_text: bool = True, **options) -> DataFrame:
@@ -224,7 +243,7 @@ def remove(docs: DataFrame, text: str = "text", key: str = "doc_id", width: int
                 for starts, text_ in zip(part.column(1), part.column(2), strict=True):
                     raw = text_.as_py().encode()
                     kept, at, gone, n = [], 0, 0, 0
-                    for x in starts.as_py() or ():
+                    for x in sorted(starts.as_py() or (), key=lambda x: (x["first"], x["last"])):
                         a, b = max(x["first"], at), x["last"] + width
                         if b <= at:
                             continue
