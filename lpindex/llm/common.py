@@ -33,6 +33,12 @@ def table(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Whole texts travel in batches of fewer rows than Spark's default: both ends hold a batch in memory."""
+    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > rows:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+
+
 def hot_keys(df: DataFrame, keys: list[str], share: int = HOT_SHARE) -> DataFrame:
     """The key values that hold at least 1/share of the rows of ``df`` (at most ``share`` of them, hence broadcastable)."""
     counts = df.groupBy(*keys).agg(F.count(F.lit(1)).alias("__n"))
@@ -94,6 +100,7 @@ def slices(column: pa.Array, most: int = 1 << 20) -> Iterator[tuple[int, int, np
 
 def map_texts(df: DataFrame, text: str, fields: list[T.StructField], work: Callable[[np.ndarray, np.ndarray], dict], keep: list[str] | None = None) -> DataFrame:
     """One result row a text: the columns ``keep`` (all by default) and what ``work(bytes, offsets)`` returns by field name."""
+    small_batches(df.sparkSession)
     kept = [c for c in (df.columns if keep is None else keep)]
     source = df.select(*[F.col(c) for c in kept], F.col(text).alias("__text"))
     schema = T.StructType([*source.drop("__text").schema.fields, *fields])

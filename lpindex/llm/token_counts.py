@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lpindex.llm import pieces as P
-from lpindex.llm.common import clear
+from lpindex.llm.common import clear, small_batches
 
 RESULTS = ("n_pretokens", "n_tokens")
 
@@ -58,6 +58,7 @@ def count_terminals(tokens: list[str], pieces: P.Pieces) -> dict[str, int]:
 
 def count_tokens(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list[str] | None = None, most_terminals: int = 300_000) -> DataFrame:
     """``docs`` with n_pretokens and n_tokens."""
+    small_batches(docs.sparkSession)
     shipped = docs.sparkSession.sparkContext.broadcast(P.load(model))
     body = F.col(text).alias("__text")
     out = clear(docs.select("*", body), *RESULTS)

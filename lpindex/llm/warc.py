@@ -33,7 +33,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from lpindex.llm.common import shared_dir, skew_left_join, table
+from lpindex.llm.common import shared_dir, skew_left_join, small_batches, table
 
 #: Rows of a merge range, about, and the bound on the sample that ranges are chosen from.
 RANGE_ROWS, SAMPLE = 200_000, 50_000
@@ -107,6 +107,7 @@ def plan(pages: DataFrame, payload: str, key: str, least_bytes: int) -> DataFram
 def write(pages: DataFrame, url: str = "url", payload: str = "html", key: str = "page_id", least_bytes: int = 0) -> tuple[str, DataFrame]:
     """Writes the archives; returns their folder and the runs: (run, seq) and the columns of INDEX, a sorted run for each archive."""
     spark = pages.sparkSession
+    small_batches(spark)
     folder = f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}"
     source = pages.select(F.col(key).cast("long").alias("page_id"), F.col(url).alias("url"), F.col(payload).alias("html"))
     planned = plan(source, "html", "page_id", least_bytes)
