@@ -1,10 +1,10 @@
 """SentencePiece encoding and decoding by a relational lattice.
 
-1. The documents' distinct pre-tokens, chunk by chunk of the source files, with their counts.
+1. The documents' distinct pre-tokens, chunk by chunk of the source files.
 2. The lattice of each distinct pre-token: its substrings of bounded length are exploded and
    joined to the piece table (a vocabulary, of fixed size, broadcast), edges are grouped by
    pre-token, and a higher-order ``aggregate`` folds them into the best path (Viterbi).
-3. Paths go back to the documents.  The ``hot`` most frequent pre-tokens are broadcast (their number
+3. Paths go back to the documents.  The ``hot`` pre-tokens that occur in most chunks are broadcast (their number
    is the bound); the others are written once for each chunk they occur in, and the task that
    encodes a chunk reads that chunk's list only.  No text is shuffled.
 
@@ -21,10 +21,10 @@ import hashlib
 import re
 import uuid
 from array import array
-from collections import Counter
 from collections.abc import Iterator
 from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 from pyarrow import fs as pafs
@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from lpindex.llm import pieces as P
-from lpindex.llm.common import clear, shared_dir, table
+from lpindex.llm.common import clear, shared_dir, small_batches, table
 
 #: A worker's common paths, by run: made once for all of its tasks.
 _COMMON: dict[str, dict] = {}
@@ -52,31 +52,26 @@ def lattice(tokens: DataFrame, model: str = P.MODEL) -> DataFrame:
     """The best path of each distinct ``token``, as (token, path): piece ids; -1 - code point for an unknown character."""
     spark, known = tokens.sparkSession, P.load(model)
     token, size = F.col("token"), F.length("token")
-    spots = F.flatten(F.transform(F.sequence(F.lit(1), size), lambda b: F.transform(F.sequence(F.lit(1), F.least(F.lit(known.longest), size - b + 1)), lambda n: F.struct(b.alias("b"), n.alias("n")))))
-    parts = tokens.where(size > 0).select("token", F.explode(spots).alias("x")).select("token", F.col("x.b"), F.col("x.n"), F.substring(token, F.col("x.b"), F.col("x.n")).alias("piece"))
+    starts = tokens.where(size > 0).select("token", F.explode(F.sequence(F.lit(1), size)).alias("b"))
+    spots = starts.select("token", "b", F.explode(F.sequence(F.lit(1), F.least(F.lit(known.longest), size - F.col("b") + 1))).alias("n"))
+    parts = spots.select("token", "b", "n", F.substring(token, F.col("b"), F.col("n")).alias("piece"))
     edges = parts.join(F.broadcast(piece_table(spark, model)), "piece", "left").where("id is not null or n = 1")
-    edge = F.struct((F.col("b") + F.col("n") - 1).alias("e"), (F.col("b") - 1).alias("b"), F.coalesce("id", -1 - _code_point(F.col("piece"))).alias("id"), F.coalesce("score", F.lit(known.unknown)).alias("s"))
-    grouped = edges.groupBy("token").agg(F.array_sort(F.collect_list(edge)).alias("edges"))
-    # Edges come by end; of those with one end, the longest first.  The fold keeps the best score at each place so
-    # far and how it was reached; the place being reached is kept apart until its edges are over.
-    zero = F.struct(F.lit(0).alias("e"), F.lit(0.0).alias("s"), F.lit(0).alias("b"), F.lit(0).alias("id"), F.array().cast("array<double>").alias("best"), F.array().cast("array<struct<b:int,id:int>>").alias("back"))
+    edge = F.struct((F.col("b") + F.col("n") - 1).alias("e"), (1 - F.col("b")).alias("b"), F.coalesce("id", -1 - _code_point(F.col("piece"))).alias("id"), F.coalesce("score", F.lit(known.unknown)).alias("s"))
+    grouped = edges.groupBy("token").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
+    # Edges come by their end.  The fold has the best (score, -start, piece) for each place so far; an edge puts up
+    # a new place or contends for the last.  Of equal scores the longest last piece wins, as its start is the smallest.
+    zero = F.array(F.struct(F.lit(0.0).alias("s"), F.lit(0).alias("b"), F.lit(0).alias("id")))
 
     def put(acc: Column, x: Column) -> Column:
-        here = x["e"] == acc["e"]
-        best = F.when(here, acc["best"]).otherwise(F.concat(acc["best"], F.array(acc["s"])))
-        back = F.when(here, acc["back"]).otherwise(F.concat(acc["back"], F.array(F.struct(acc["b"].alias("b"), acc["id"].alias("id")))))
-        # An edge starts before its end, so its start is over.
-        reach = F.get(F.when(here, acc["best"]).otherwise(best), x["b"]) + x["s"]
-        better = ~here | (reach > acc["s"])
-        take = lambda new, old: F.when(better, new).otherwise(old)
-        return F.struct(x["e"].alias("e"), take(reach, acc["s"]).alias("s"), take(x["b"], acc["b"]).alias("b"), take(x["id"], acc["id"]).alias("id"), best.alias("best"), back.alias("back"))
-
-    folded = grouped.select("token", F.aggregate("edges", zero, put, lambda acc: F.concat(acc["back"], F.array(F.struct(acc["b"].alias("b"), acc["id"].alias("id"))))).alias("back"))
+        reach = F.struct((F.get(acc, -x["b"])["s"] + x["s"]).alias("s"), x["b"].alias("b"), x["id"].alias("id"))
+        return F.when(F.size(acc) == x["e"], F.concat(acc, F.array(reach))).otherwise(F.concat(F.slice(acc, 1, x["e"]), F.array(F.greatest(F.element_at(acc, -1), reach))))
+
+    folded = grouped.select("token", F.aggregate("edges", zero, put).alias("back"))
     # Back from the end: at each place on the path, its piece and where that starts.
     walk = F.aggregate(
         F.sequence(F.size("back") - 1, F.lit(1), F.lit(-1)),
         F.struct((F.size("back") - 1).alias("at"), F.array().cast("array<int>").alias("path")),
-        lambda acc, i: F.when(i == acc["at"], F.struct(F.get("back", i)["b"].alias("at"), F.concat(F.array(F.get("back", i)["id"]), acc["path"]).alias("path"))).otherwise(acc),
+        lambda acc, i: F.when(i == acc["at"], F.struct((-F.get("back", i)["b"]).alias("at"), F.concat(F.array(F.get("back", i)["id"]), acc["path"]).alias("path"))).otherwise(acc),
         lambda acc: acc["path"],
     )
     return folded.select("token", walk.alias("path"))
@@ -97,38 +92,40 @@ def _chunked(docs: DataFrame, rows: int) -> DataFrame:
         return table(docs).select("*", chunk)
 
 
-def encode(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list[str] | None = None, hot: int = 300_000, chunk_rows: int = 8192, with_ids: bool = True, digest: bool = False) -> DataFrame:
+def encode(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list[str] | None = None, hot: int = 300_000, chunk_rows: int = 8192, lattice_rows: int = 20_000, with_ids: bool = True, digest: bool = False) -> DataFrame:
     """``docs`` with ids, n_tokens and decoded_equal (the text decoded from the ids is the text).
 
     ``digest`` gives ids_sha256 (of the ids as little-endian 32-bit integers) and ``with_ids=False`` leaves out the ids.
     """
     spark, pieces = docs.sparkSession, P.load(model)
+    small_batches(spark)
     extra = [*(["ids"] if with_ids else []), *(["ids_sha256"] if digest else []), "n_tokens", "decoded_equal"]
     source = _chunked(clear(docs.withColumn("__body", F.col(text)), *extra), chunk_rows)
     columns = [c for c in source.columns if c not in ("__body", "__chunk") and (keep is None or c in keep)]
     shipped = spark.sparkContext.broadcast(pieces)
 
     def distinct(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        find, now, seen = re.compile(shipped.value.pattern).findall, None, Counter()
+        find, now, seen = re.compile(shipped.value.pattern).findall, None, set()
 
         def out():
-            names = list(seen)
-            return pa.RecordBatch.from_arrays([pa.array([now] * len(names), pa.int64()), pa.array(names, pa.string()), pa.array(seen.values(), pa.int64())], names=["chunk", "token", "n"])
+            return pa.RecordBatch.from_arrays([pa.array(np.full(len(seen), now, np.int64)), pa.array(seen, pa.string())], names=["chunk", "token"])
 
         for batch in batches:
             for chunk, body in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                if chunk != now or len(seen) > 1_000_000:
+                if chunk != now or len(seen) > 300_000:
                     if seen:
                         yield out()
-                    now, seen = chunk, Counter()
+                    now, seen = chunk, set()
                 if body.is_valid and (t := body.as_py()):
                     seen.update(find(" " + t))
         if seen:
             yield out()
 
-    listed = table(source.select("__chunk", "__body").mapInArrow(distinct, "chunk long, token string, n long"))
-    totals = listed.groupBy("token").agg(F.sum("n").alias("n"))
-    paths = table(lattice(totals.select("token"), model))
+    listed = table(source.select("__chunk", "__body").mapInArrow(distinct, "chunk long, token string"))
+    totals = table(listed.groupBy("token").agg(F.count(F.lit(1)).alias("n")))
+    # So many pre-tokens a task that their edges are grouped in memory.
+    tasks = totals.count() // lattice_rows + 1
+    paths = table(lattice(totals.select("token").repartition(tasks, "token"), model))
     often = totals.where(F.length("token") <= 64).orderBy(F.desc("n"), "token").limit(hot).select("token")
     often = table(often)
     # At most ``hot`` short pre-tokens: broadcast, and told to the tasks.
@@ -149,7 +146,7 @@ def encode(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list
                 path = ids[a:b]
                 if min(path) < 0:
                     path = list(chain.from_iterable([i] if i >= 0 else [own.byte_ids[x] for x in chr(-1 - i).encode()] for i in path))
-                made[token] = array("i", path)
+                made[token] = array("i", path).tobytes()
             return made
 
         if folder not in _COMMON:
@@ -166,27 +163,22 @@ def encode(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list
                     files, root = pafs.FileSystem.from_uri(f"{folder}/chunk={chunk}")
                     if files.get_file_info(root).type != pafs.FileType.NotFound:
                         rare_ids = entries(pq.read_table(root, columns=["token", "path"], filesystem=files, partitioning=None))
-                    look = _Lookup(common_ids, rare_ids).__getitem__
+                    look = {**common_ids, **rare_ids}.__getitem__
                 t = body.as_py()
-                ids = array("i")
-                for part in map(look, find(" " + t) if t else []):
-                    ids.extend(part)
+                raw = b"".join(map(look, find(" " + t))) if t else b""
+                ids = np.frombuffer(raw, np.int32)
                 result["n_tokens"].append(len(ids))
-                result["decoded_equal"].append(t is None or (own.decode(ids) if t else "") == t)
+                result["decoded_equal"].append(t is None or (own.decode(ids.tolist()) if t else "") == t)
                 if digest:
-                    result["ids_sha256"].append(hashlib.sha256(ids.tobytes()).hexdigest())
+                    result["ids_sha256"].append(hashlib.sha256(raw).hexdigest())
                 if with_ids:
                     result["ids"].append(None if t is None else ids)
             arrays = []
             for k in extra:
                 if k == "ids":
-                    flat = array("i", chain.from_iterable(x for x in result[k] if x is not None))
-                    size, cut = 0, [0]
-                    for x in result[k]:
-                        size += len(x or ())
-                        cut.append(size)
-                    values = pa.array(memoryview(flat)) if len(flat) else pa.array([], pa.int32())
-                    arrays.append(pa.ListArray.from_arrays(pa.array(cut, pa.int32()), values.cast(pa.int32()), mask=pa.array([x is None for x in result[k]])))
+                    cut = np.cumsum([0, *[0 if x is None else len(x) for x in result[k]]])
+                    values = np.concatenate([np.zeros(0, np.int32), *[x for x in result[k] if x is not None]])
+                    arrays.append(pa.ListArray.from_arrays(pa.array(cut, pa.int32()), pa.array(values), mask=pa.array([x is None for x in result[k]])))
                 else:
                     arrays.append(pa.array(result[k], {"n_tokens": pa.int64(), "decoded_equal": pa.bool_(), "ids_sha256": pa.string()}[k]))
             yield pa.RecordBatch.from_arrays([*[batch.column(i) for i, n in enumerate(names) if n not in ("__chunk", "__body")], *arrays], names=[*[n for n in names if n not in ("__chunk", "__body")], *extra])
@@ -197,17 +189,6 @@ def encode(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list
     return sent.mapInArrow(run, schema)
 
 
-class _Lookup(dict):
-    """The rare pre-tokens of a chunk before the common ones."""
-
-    def __init__(self, common: dict, rare: dict) -> None:
-        super().__init__(rare)
-        self.common = common
-
-    def __missing__(self, token: str):
-        return self.common[token]
-
-
 def decode(encoded: DataFrame, ids: str = "ids", to: str = "text", model: str = P.MODEL) -> DataFrame:
     """``encoded`` with the texts that the ids stand for."""
     shipped = encoded.sparkSession.sparkContext.broadcast(P.load(model))

@@ -31,13 +31,15 @@ class Pieces:
         self.unknown = min(s for s in self.score.values() if s > -1e8) - 10.0
         #: Proper ends of pieces: a substring that is neither piece nor end can't be prolonged to the left.
         self.ends = {p[i:] for p in self.score for i in range(1, len(p))}
-        self.text = {i: p.encode() for p, i, _ in rows} | {i: bytes([b]) for b, i in enumerate(byte_ids)}
+        known = {i: p.encode() for p, i, _ in rows} | {i: bytes([b]) for b, i in enumerate(byte_ids)}
+        #: The bytes of each id; control pieces have none.
+        self.text = [known.get(i, b"") for i in range(max(known) + 1)]
 
     def split(self, text: str) -> list[str]:
         return re.findall(self.pattern, " " + text) if text else []
 
     def decode(self, ids) -> str:
-        return b"".join([self.text[i] for i in ids])[1:].decode()
+        return b"".join(map(self.text.__getitem__, ids))[1:].decode()
 
     def rows(self) -> list[tuple[str, int, float]]:
         return [(p, i, self.score[p]) for p, i in self.ids.items()]
