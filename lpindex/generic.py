@@ -127,3 +127,164 @@ def log_sample(spark, sf_dir):
 def scalar_exists_subqueries(spark, sf_dir):
     counts = load(spark, sf_dir, "events").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
     return counts.join(F.broadcast(counts.agg(F.avg("n").alias("mean"))), F.col("n") > F.col("mean")).select("event_type")
+
+
+def _edges(family: str = "trade_graph") -> str:
+    from lpindex.sources.families import duckdb_edges
+
+    return f"WITH e AS MATERIALIZED ({duckdb_edges(family)})"
+
+
+def _graph(spark, sf_dir, family: str = "trade_graph"):
+    from lpindex.sources import graph
+
+    return graph.load(spark, sf_dir, family)
+
+
+@query("PIVOT (SELECT p_brand, p_type FROM part) ON p_type IN ('BUILDING', 'MACHINERY') USING count(*) GROUP BY p_brand")
+def type_pivot(spark, sf_dir):
+    return load(spark, sf_dir, "part").groupBy("p_brand").pivot("p_type", ["BUILDING", "MACHINERY"]).count().na.fill(0)
+
+
+@query("""WITH a AS (SELECT event_type, count(*) AS n FROM events WHERE event_id % 2 = 0 GROUP BY 1 HAVING count(*) > 50), b AS (SELECT event_type, count(*) AS n FROM events WHERE user_id % 2 = 0 GROUP BY 1 HAVING count(*) > 50)
+SELECT coalesce(a.event_type, b.event_type) AS event_type, CASE WHEN a.n IS NULL THEN 'added' WHEN b.n IS NULL THEN 'removed' ELSE 'kept' END AS change FROM a FULL JOIN b ON a.event_type = b.event_type""")
+def full_outer_diff(spark, sf_dir):
+    """Added, removed and kept keys of two thresholded counts."""
+    e = load(spark, sf_dir, "events")
+    part = lambda cond, n: e.where(cond).groupBy("event_type").agg(F.count(F.lit(1)).alias(n)).where(F.col(n) > 50)
+    both = part("event_id % 2 = 0", "a").join(part("user_id % 2 = 0", "b"), "event_type", "full")
+    return both.select("event_type", F.when(F.col("a").isNull(), "added").when(F.col("b").isNull(), "removed").otherwise("kept").alias("change"))
+
+
+def _suffix_pairs() -> str:
+    from lpindex.catalog import FIXED
+
+    rows = ", ".join(f"('{'.'.join(p)}')" for p in sorted({q for p in FIXED["trade_graph"] for q in fp.subpaths(p)}))
+    return f"WITH r(p) AS (VALUES {rows}) SELECT a.p AS short, b.p AS long FROM r a JOIN r b ON ends_with(b.p, '.' || a.p)"
+
+
+@query(_suffix_pairs())
+def suffix_theta_join(spark, sf_dir):
+    """Pairs of required paths of which one is a proper suffix of the other: a theta join of two small sets."""
+    from lpindex.catalog import FIXED
+
+    rows = [(list(p),) for p in sorted({q for p in FIXED["trade_graph"] for q in fp.subpaths(p)})]
+    r = spark.createDataFrame(rows, "s array<string>")
+    pairs = r.alias("a").join(F.broadcast(r.alias("b")), fp.is_suffix_col(F.col("a.s"), F.col("b.s")) & (F.size("a.s") < F.size("b.s")))
+    return pairs.select(fp.dotted(F.col("a.s")).alias("short"), fp.dotted(F.col("b.s")).alias("long"))
+
+
+@query(f"{_edges()} SELECT label, count(*) AS n FROM e GROUP BY label")
+def label_counts(spark, sf_dir):
+    return _graph(spark, sf_dir).edges.groupBy("label").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(f"{_edges()} SELECT label, count(DISTINCT src) AS parents, count(DISTINCT dst) AS children FROM e GROUP BY label")
+def distinct_sources(spark, sf_dir):
+    return _graph(spark, sf_dir).edges.groupBy("label").agg(F.countDistinct("src").alias("parents"), F.countDistinct("dst").alias("children"))
+
+
+@query()
+def approx_sources(spark, sf_dir):
+    """The sketched twin: HyperLogLog estimates with a relative error of 2 %."""
+    return _graph(spark, sf_dir).edges.groupBy("label").agg(F.approx_count_distinct("src", 0.02).alias("parents"), F.hll_sketch_estimate(F.hll_sketch_agg("dst", 14)).alias("children"))
+
+
+@query(f"{_edges()} SELECT label, min(n) AS low, quantile_disc(n, 0.5) AS mid, max(n) AS high FROM (SELECT label, src, count(*) AS n FROM e GROUP BY ALL) GROUP BY label")
+def fanout_quantiles(spark, sf_dir):
+    per = _graph(spark, sf_dir).edges.groupBy("label", "src").agg(F.count(F.lit(1)).alias("n"))
+    return per.groupBy("label").agg(F.min("n").alias("low"), F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY n)").cast("long").alias("mid"), F.max("n").alias("high"))
+
+
+@query("SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())")
+def workload_sets(spark, sf_dir):
+    rows = load(spark, sf_dir, "lineitem")
+    return rows.groupingSets([["l_returnflag"], ["l_linestatus"], []], "l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT p_brand, p_type, n FROM (SELECT *, row_number() OVER (PARTITION BY p_brand ORDER BY n DESC, p_type) AS r FROM (SELECT p_brand, p_type, count(*) AS n FROM part GROUP BY ALL)) WHERE r <= 3")
+def top3_per_group(spark, sf_dir):
+    """A top-k report."""
+    w = Window.partitionBy("p_brand").orderBy(F.desc("n"), "p_type")
+    counts = load(spark, sf_dir, "part").groupBy("p_brand", "p_type").agg(F.count(F.lit(1)).alias("n"))
+    return counts.withColumn("r", F.row_number().over(w)).where("r <= 3").drop("r")
+
+
+def _two_results(spark, sf_dir):
+    from lpindex.operators import index
+    from lpindex.plans import evaluate
+
+    own = index.seed(_graph(spark, sf_dir))
+    return evaluate.chain(own, ("region", "nation", "name")), evaluate.chain(own, ("supplier", "@home", "nation", "name"))
+
+
+_A = "SELECT DISTINCT e2.dst AS nid FROM e e1 JOIN e e2 ON e2.src = e1.dst WHERE e1.label = 'nation' AND e2.label = 'name' AND e1.src IN (SELECT dst FROM e WHERE label = 'region')"
+_B = "SELECT DISTINCT e3.dst AS nid FROM e e1 JOIN e e2 ON e2.src = e1.dst JOIN e e3 ON e3.src = e2.dst WHERE e1.label = '@home' AND e2.label = 'nation' AND e3.label = 'name' AND e1.src IN (SELECT dst FROM e WHERE label = 'supplier')"
+
+
+@query(f"{_edges()} {_A} UNION {_B}")
+def result_union(spark, sf_dir):
+    a, b = _two_results(spark, sf_dir)
+    return a.union(b).distinct()
+
+
+@query(f"{_edges()} {_A} INTERSECT {_B}")
+def result_intersect(spark, sf_dir):
+    a, b = _two_results(spark, sf_dir)
+    return a.intersect(b)
+
+
+@query(f"{_edges()} {_A} EXCEPT {_B}")
+def result_except(spark, sf_dir):
+    a, b = _two_results(spark, sf_dir)
+    return a.exceptAll(b)
+
+
+@query("SELECT page_id, array_to_string(list_reverse(string_split(url, '/')), '/') AS backwards, string_split(url, '/')[-1] AS tail FROM pages")
+def path_strings(spark, sf_dir):
+    steps = F.split("url", "/")
+    return load(spark, sf_dir, "pages").select("page_id", F.array_join(F.reverse(steps), "/").alias("backwards"), F.element_at(steps, -1).alias("tail"))
+
+
+@query(f"{_edges()} SELECT label, row_number() OVER (ORDER BY label) AS label_id FROM (SELECT DISTINCT label FROM e)")
+def label_dictionary(spark, sf_dir):
+    names = _graph(spark, sf_dir).labels()
+    table = spark.createDataFrame([({n: i for i, n in enumerate(names, 1)},)], "m map<string,long>")
+    return table.select(F.explode("m").alias("label", "label_id"))
+
+
+@query(f"{_edges()} SELECT a.src AS top, a.dst AS middle, b.dst AS leaf FROM e a JOIN e b ON b.src = a.dst WHERE a.label = 'nation' AND b.label = 'supplier'")
+def instance_structs(spark, sf_dir):
+    """Two-step data paths as structs."""
+    from lpindex.operators import index
+
+    found = index.data_paths(_graph(spark, sf_dir), ("nation", "supplier"))
+    path = F.struct(F.col("node_0").alias("top"), F.struct(F.col("node_1").alias("middle"), F.col("node_2").alias("leaf")).alias("rest"))
+    return found.select(path.alias("p")).select("p.top", "p.rest.middle", "p.rest.leaf")
+
+
+@query()
+def subpaths_lateral(spark, sf_dir):
+    """Subpaths of each logged query by a lateral table function, the SQL surface of the miner."""
+    from lpindex import sql
+
+    sql.register(spark)
+    load(spark, sf_dir, "pages").selectExpr("page_id AS qid", "split(url, '/') AS steps").createOrReplaceTempView("logged_queries")
+    return spark.sql("SELECT q.qid, s.path FROM logged_queries q, LATERAL label_subpaths(q.steps) s")
+
+
+@query()
+def page_links_dom(spark, sf_dir):
+    """(page_id, href) of all links."""
+    from lpindex.sources import dom
+
+    return dom.nodes(load(spark, sf_dir, "pages")).where("label = '@href'").select("page_id", F.col("value").alias("href"))
+
+
+@query("""SELECT CAST(to_timestamp(floor(epoch(ts) / 604800) * 604800) AT TIME ZONE 'UTC' AS TIMESTAMP) AS window_start, event_type AS path, count(*) AS n FROM events GROUP BY ALL""")
+def stream_support_by_window(spark, sf_dir):
+    """The batch twin of the windowed support; queries of one label."""
+    from lpindex.streaming import log
+
+    rows = load(spark, sf_dir, "events").select(F.col("event_id").alias("qid"), "ts", F.array("event_type").alias("steps"))
+    return log.support_by_window(rows).withColumn("window_start", F.col("window_start").cast("timestamp_ntz"))

@@ -12,3 +12,14 @@ def test_query_equals_sql(same, name):
 
 def test_names():
     assert set(ORACLES) <= set(QUERIES)
+
+
+@pytest.mark.parametrize("name", ["approx_sources", "subpaths_lateral", "page_links_dom", "dom_label_paths", "dps_graph_states", "family2_recursive_tags", "gapped_mining"])
+def test_queries_without_sql_run(spark, name):
+    assert QUERIES[name](spark, "/root/testdata/sf0.001").count() > 0
+
+
+def test_sketches_are_close(spark):
+    exact = {r.label: r for r in QUERIES["distinct_sources"](spark, "/root/testdata/sf0.001").collect()}
+    for r in QUERIES["approx_sources"](spark, "/root/testdata/sf0.001").collect():
+        assert abs(r.parents - exact[r.label].parents) <= 0.06 * exact[r.label].parents + 1 and abs(r.children - exact[r.label].children) <= 0.05 * exact[r.label].children + 1
