@@ -109,7 +109,7 @@ def thresholds(counted: DataFrame, labels: DataFrame, stratum: str = "lang", lab
     """The certified cutoffs: (stratum, rule, cutoff), at most ``max_strata`` strata with labels."""
     good = labels.where((F.col(label) == 1) & F.col(key).isNotNull()).select(F.col(key).alias("__k")).distinct()
     held = counted.where(~base_failed()).join(good, F.col(key) == F.col("__k"), "left_semi")
-    # How many cutoffs, from the mildest on, each rule's score exceeds; texts are counted by that number.
+    # How many cutoffs each rule's score exceeds; texts are counted by that number.
     grid = F.array(*[F.lit(t) for t in GRID])
     over = lambda score: F.size(F.filter(grid, lambda t: score > t))
     steps = F.explode(F.array(*[F.struct(F.lit(r).alias("rule"), over(rule_score(r)).alias("over")) for r in RULES]))
@@ -125,10 +125,10 @@ def thresholds(counted: DataFrame, labels: DataFrame, stratum: str = "lang", lab
     for name, counts in strata.items():
         allowed = most_rejected(sum(counts[next(iter(RULES))]), risk / len(RULES), delta / (len(RULES) * len(strata)))
         for r in RULES:
-            best, rejected = None, sum(counts[r])
+            best = None
             for i, t in enumerate(GRID):
-                rejected -= counts[r][i]  # those that exceed no more than i cutoffs
-                if rejected > allowed:
+                # Cutoffs fall, so whoever exceeds the i-th exceeds all that follow.
+                if sum(counts[r][len(GRID) - i :]) > allowed:
                     break
                 best = t
             if best is not None:
