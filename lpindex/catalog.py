@@ -116,7 +116,7 @@ def root_label_paths(spark, sf_dir):
 
 @query()
 def dom_label_paths(spark, sf_dir):
-    return workload.root_label_paths(graph.load(spark, sf_dir, "web_tree"), 40)
+    return workload.root_label_paths(graph.load(spark, sf_dir, "web_tree"), None)
 
 
 # --- mining ----------------------------------------------------------------------------------------------------------------

@@ -17,17 +17,18 @@ def draw(qid: Column, salt: int) -> Column:
     return (qid * F.lit(2654435761) + F.lit(salt * 40503)) % F.lit(4294967296)
 
 
-def root_label_paths(graph: Graph, depth: int = 8) -> DataFrame:
+def root_label_paths(graph: Graph, depth: int | None = 8) -> DataFrame:
     """(path, n): label paths from the root and how many nodes they reach; in cyclic graphs each reference label at most once a path.
 
+    Paths of at most ``depth`` labels; without a depth all of them, until no node is left.
     The frontier is one row for each distinct (path, node), so equal paths are followed once.
     """
     edges = cut(graph.edges.select("src", "label", "dst"))
     at = edges.where(F.col("src") == ROOT).select(F.col("label").alias("path"), F.col("dst").alias("nid")).distinct()
     parts = []
-    for _ in range(depth):
+    while depth is None or len(parts) < depth:
         at = cut(at)
-        if at.isEmpty():
+        if parts and at.isEmpty():
             break
         parts.append(at.groupBy("path").agg(F.count(F.lit(1)).alias("n")))
         used = F.col("label").startswith("@") & F.array_contains(F.split("path", r"\."), F.col("label"))

@@ -1,9 +1,11 @@
 """Text logs, XML round trips and the SQL surface."""
 
+from collections import Counter
+
 from pyspark.sql import functions as F
 
-from lpindex import sql
-from lpindex.sources import files
+from lpindex import catalog, sql
+from lpindex.sources import dom, files
 
 
 def test_logs(spark, tmp_path):
@@ -27,3 +29,18 @@ def test_sql_functions(spark):
     row = spark.sql("SELECT is_label_suffix(array('b'), array('a', 'b')) AS a, is_label_suffix(array('a'), array('a', 'b')) AS b, contains_label_path(array('b', 'c'), array('a', 'b', 'c', 'd')) AS c").first()
     assert tuple(row) == (True, False, True)
     assert {r.path for r in spark.sql("SELECT * FROM label_subpaths(array('a', 'b'))").collect()} == {"a", "b", "a.b"}
+
+
+def test_label_paths_of_deep_pages(spark):
+    """All levels of the deepest pages, against the parsed pages themselves."""
+    pages = spark.read.parquet("/root/testdata/sf0.1/pages.parquet").select("html").toPandas()
+    want, n = Counter(), 0
+    for html in pages.html:
+        path, n = {0: "page"}, n + 1
+        for parent, token, label, _ in dom.parse(html or ""):
+            path[token] = f"{path[parent]}.{label}"
+            want[path[token]] += 1
+    want["page"] = n
+    assert max(p.count(".") for p in want) >= 40
+    got = catalog.QUERIES["dom_label_paths"](spark, "/root/testdata/sf0.1").collect()
+    assert {r["path"]: r["n"] for r in got} == want
