@@ -8,12 +8,14 @@ termination), so a text of n shingles takes about n + m ln m arrivals and not n
 registers hold the same shingle with the probability Jaccard similarity of the weighted sets; with
 ``weights="set"`` (all equal), that is the Jaccard similarity of the sets.
 
-Texts with a band in common are candidates.  Exact copies meet first and take part once.  The smallest
-text leads its bucket; every text is paired with the one that leads most of its buckets only; verified links (exact Jaccard similarity of
-shingle sets, 0.8 or more) make classes.  Then the members of all buckets are put in the order of the
-bands that follow, so that the likest stand together, and are paired with the next ones if these are
-of another class, until a round finds nothing new.  So neither copies nor hot buckets are expanded into all pairs:
-a crowded bucket gives a number of pairs in proportion to its size.  With 32 bands of 4 rows, a
+Texts with a band in common are candidates.  Exact copies meet first and take part once.  Verified links (exact Jaccard
+similarity of shingle sets, 0.8 or more) make classes, in three rounds.  The smallest text leads its bucket; every text is
+paired with the one that leads most of its buckets.  Then, in crowded buckets that still hold several classes, the text that
+shares most with others leads, and the others are paired with it.  These two make a number of pairs in proportion to the buckets and
+leave little to the third, which compares all candidates that are still in different classes: those of small buckets
+one by one, crowds in blocks by products of shingle matrices, after texts are left out that can't reach the threshold
+with the shingles that other classes of the block hold.  No candidate is left out, so a crowd
+of n texts in different classes costs n * n / 2 comparisons.  With 32 bands of 4 rows, a
 pair at similarity 0.8 shares no band with probability (1 - 0.8**4)**32 = 5e-8.
 
 Defined results: null texts are never duplicates; equal texts, the empty one included, are; texts
@@ -23,8 +25,6 @@ representative is the one with the smallest id (nulls last).  Input columns name
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
@@ -35,8 +35,10 @@ from lpindex.llm import bytehash as H
 from lpindex.llm.common import map_texts, table
 
 _GOLD = 0x9E3779B97F4A7C15
-#: Buckets of so many texts are compared throughout; in larger ones, each text with so many that stand next in order.
-SMALL, CROWD_STEPS = 8, 3
+#: Pairs of buckets of so many texts are listed; larger ones are compared in blocks of about so many texts and shingles.
+SMALL, BLOCK, BLOCK_SHINGLES = 8, 1024, 1 << 20
+#: Shingles of so many texts of a block are counted pair by pair, others by matrix products of so many columns.
+RARE, COLUMNS = 16, 4096
 
 
 def shingles(data: np.ndarray, offsets: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -154,20 +156,110 @@ def _links(pairs: DataFrame, sets: DataFrame, threshold: tuple[int, int]) -> Dat
     return sized.where((F.col("x") > 0) & (down * F.col("x") >= up * (F.col("na") + F.col("nb") - F.col("x")))).select("a", "b")
 
 
-def _neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Pairs of texts from different classes that stand close in a bucket's order: all in small buckets, in a crowd those that also share the next band."""
-    names = ("band", "s1", "tid", "n", "comp")
-    held = {c: np.zeros(0, np.int64) for c in names}
-    for batch in batches:
-        held = {c: np.concatenate([held[c][-SMALL:], batch.column(c).to_numpy(zero_copy_only=False)]) for c in names}
-        band, tid, comp = held["band"], held["tid"], held["comp"]
-        for step in range(1, SMALL):
-            near = (band[:-step] == band[step:]) & (comp[:-step] != comp[step:])
-            near &= (held["n"][:-step] <= SMALL) | ((held["s1"][:-step] == held["s1"][step:]) & (step <= CROWD_STEPS))
-            at = np.flatnonzero(near)
-            if len(at):
-                x, y = tid[at], tid[at + step]
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y))], names=["a", "b"])
+def _crowd_links(rows: pa.Table, up: int, down: int) -> pa.Table:
+    """Links between the classes of a block's two parts (one, if lo = hi), as few as join the same classes."""
+    col = lambda c: rows.column(c).to_numpy()
+    tid, comp, part, lo, hi = col("tid"), col("comp"), col("part"), rows.column("lo")[0].as_py(), rows.column("hi")[0].as_py()
+    lists = rows.column("shingles").combine_chunks()
+    size = lists.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64)
+    own = np.repeat(np.arange(len(tid)), size)
+    order = np.argsort(lists.flatten().to_numpy(zero_copy_only=False), kind="stable")
+    own, win = own[order], lists.flatten().to_numpy(zero_copy_only=False)[order]
+    while len(own):
+        # x shingles in common with one of the others are at least the threshold's part of a text's own.
+        first = np.flatnonzero(np.append(True, win[1:] != win[:-1]))
+        apart = np.minimum.reduceat(comp[own], first) < np.maximum.reduceat(comp[own], first)
+        count = np.diff(np.append(first, len(win)))
+        shared = np.repeat(apart, count)
+        able = down * np.bincount(own[shared], minlength=len(tid)) >= up * size
+        stays = shared & able[own]
+        if stays.all():
+            break
+        own, win = own[stays], win[stays]
+    found: list[tuple[int, int]] = []
+    if len(own):
+        some = np.unique(own)
+        left, right = some[part[some] == lo], some[part[some] == hi]
+        place = np.full((2, len(tid)), -1)
+        place[0, left], place[1, right] = np.arange(len(left)), np.arange(len(right))
+        shape = (len(left), len(right))
+        common = np.zeros(shape, np.int64)
+        number = np.repeat(np.arange(len(first)), count)
+        rare = count[number] <= RARE
+        few, few_number = own[rare], number[rare]
+        for step in range(1, RARE):
+            same = few_number[step:] == few_number[:-step]
+            if not same.any():
+                break
+            x, y = few[:-step][same], few[step:][same]
+            for i, j in ((x, y), (y, x)):
+                r, c = place[0, i], place[1, j]
+                on = (r >= 0) & (c >= 0)
+                common += np.bincount(r[on] * shape[1] + c[on], minlength=shape[0] * shape[1]).reshape(shape)
+        many, column = own[~rare], np.unique(number[~rare], return_inverse=True)[1]
+        for start in range(0, int(column.max()) + 1 if len(column) else 0, COLUMNS):
+            inside = slice(*np.searchsorted(column, [start, start + COLUMNS]))
+            wide = np.zeros((len(tid), COLUMNS), np.float32)
+            wide[many[inside], column[inside] - start] = 1
+            common += (wide[left] @ wide[right].T).astype(np.int64)
+        every = size[left][:, None] + size[right] - common
+        i, j = np.nonzero((comp[left][:, None] != comp[right]) & (common > 0) & (down * common >= up * every))
+        ends = np.sort(np.stack([comp[left[i]], comp[right[j]]], axis=1), axis=1)
+        head: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            while (above := head.get(x, x)) != x:
+                head[x] = x = head.get(above, above)
+            return x
+
+        for a, b in np.unique(ends, axis=0).tolist():
+            if (ra := root(a)) != (rb := root(b)):
+                head[max(ra, rb)] = min(ra, rb)
+                found.append((a, b))
+    return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
+
+
+def _apart(members: DataFrame, label: DataFrame) -> DataFrame:
+    """(band, tid, n, comp) of the buckets that hold several classes."""
+    of = table(members.join(label.withColumnRenamed("id", "tid"), "tid", "left").select("band", "tid", "n", F.coalesce("comp", "tid").alias("comp")))
+    several = of.groupBy("band").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 < c2").select("band")
+    return table(of.join(several, "band", "left_semi"))
+
+
+def _joined(label: DataFrame, links: DataFrame) -> DataFrame:
+    """The labels after more links; only the classes that these join change."""
+    of = label.withColumnRenamed("comp", "c")
+    ends = links.join(of.withColumnRenamed("id", "a").withColumnRenamed("c", "ca"), "a", "left").join(of.withColumnRenamed("id", "b").withColumnRenamed("c", "cb"), "b", "left")
+    ends = ends.select("a", "b", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
+    joined = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("id").alias("c"), F.col("comp").alias("new"))
+    every = of.select("id", "c").union(ends.select("a", "ca")).union(ends.select("b", "cb")).distinct()
+    return table(every.join(joined, "c", "left").select("id", F.coalesce("new", "c").alias("comp")))
+
+
+def _lead_pairs(crowds: DataFrame) -> DataFrame:
+    """Each text of another class with the text of its bucket whose buckets are the largest: the centre of many copies, if there is one."""
+    weighed = crowds.join(crowds.groupBy("tid").agg(F.sum("n").alias("w")), "tid")
+    leads = weighed.groupBy("band").agg(F.max(F.struct("w", "tid", "comp")).alias("lead"))
+    met = crowds.join(leads, "band").where("comp <> lead.comp")
+    return met.select(F.col("lead.tid").alias("a"), F.col("tid").alias("b")).distinct()
+
+
+def _small_pairs(small: DataFrame) -> DataFrame:
+    """All pairs of different classes of small buckets."""
+    held = small.groupBy("band").agg(F.collect_list(F.struct("tid", "comp")).alias("m"))
+    both = held.select("m", F.explode("m").alias("x")).select("x", F.explode("m").alias("y"))
+    return both.where("x.tid < y.tid and x.comp <> y.comp").select(F.col("x.tid").alias("a"), F.col("y.tid").alias("b")).distinct()
+
+
+def _crowd_blocks(crowds: DataFrame, sets: DataFrame, threshold: tuple[int, int]) -> DataFrame:
+    """Links between the classes of crowds.  A hot bucket is cut in parts; each two of them are a block of their own."""
+    up, down = threshold
+    sized = crowds.join(sets.select("tid", F.size("shingles").alias("size")), "tid")
+    parts = F.ceil(F.greatest(F.count(F.lit(1)) / BLOCK, F.sum("size") / BLOCK_SHINGLES)).cast("int")
+    cut = crowds.join(table(sized.groupBy("band").agg(parts.alias("parts"))), "band").withColumn("part", F.pmod(F.xxhash64(F.lit(7), "tid"), F.col("parts")).cast("int"))
+    spread = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    blocks = spread.select("band", "tid", "comp", "part", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"))
+    return blocks.join(sets, "tid").groupBy("band", "lo", "hi").applyInArrow(lambda rows: _crowd_links(rows, up, down), "a long, b long").distinct()
 
 
 def _text_ids(body: Column) -> list[Column]:
@@ -188,13 +280,11 @@ def classes(docs: DataFrame, text: str = "text", key: str = "doc_id", bands: int
     first = F.min(F.struct(F.col("__id").isNull().alias("n"), F.col("__id").alias("i")))
     texts = table(known.groupBy(*_KEYS).agg(first.alias("f"), F.first("bands").alias("bands")).select(*_KEYS, F.col("f.i").alias("first_id"), F.monotonically_increasing_id().alias("tid"), "bands"))
 
-    exploded = texts.select("tid", F.posexplode("bands").alias("i", "band"))
+    exploded = texts.select("tid", F.explode("bands").alias("band"))
     # Written first, so that the join below shuffles both sides itself and Spark can split a hot band.
     buckets = exploded.groupBy("band").agg(F.min("tid").alias("lead"), F.max("tid").alias("last"), F.count(F.lit(1)).alias("n"))
     buckets = table(buckets.where("lead < last").select("band", "lead", "n"))
     members = table(exploded.join(buckets, "band"))
-    follow = [F.get("bands", F.pmod(F.col("i") + k, F.size("bands"))).alias(f"s{k}") for k in (1, 2, 3)]
-    members = table(members.join(texts.select("tid", "bands"), "tid").select("band", "tid", "lead", "n", *follow))
     wanted = members.select("tid").distinct().join(texts.select("tid", *_KEYS, "first_id"), "tid")
     # The texts that have a partner are read again; a fixed number of hash classes keeps most others out of the shuffle.
     spots = 1 << 18
@@ -206,27 +296,15 @@ def classes(docs: DataFrame, text: str = "text", key: str = "doc_id", bands: int
 
     # The text that leads most of one's buckets is the likeliest to be similar: one pair for each text.
     pairs = table(members.where("tid <> lead").groupBy(F.col("tid").alias("b")).agg(F.mode("lead", True).alias("a")).select("a", "b"))
-    links = table(_links(pairs, sets, threshold))
-    label = components(links)
-    tried = pairs
-    while True:
-        of = members.join(label.withColumnRenamed("id", "tid"), "tid", "left").select("band", "s1", "s2", "s3", "tid", "n", F.coalesce("comp", "tid").alias("comp"))
-        order = ["band", "s1", "s2", "s3", "tid"]
-        fresh = of.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_neighbours, "a long, b long").distinct().join(tried, ["a", "b"], "left_anti")
-        fresh = table(fresh)
-        if fresh.isEmpty():
-            break
-        more = table(_links(fresh, sets, threshold))
-        if more.isEmpty():
-            break
-        tried = tried.union(fresh)
-        # Only the classes that the new links join change.
-        of = label.withColumnRenamed("comp", "c")
-        ends = more.join(of.withColumnRenamed("id", "a").withColumnRenamed("c", "ca"), "a", "left").join(of.withColumnRenamed("id", "b").withColumnRenamed("c", "cb"), "b", "left")
-        ends = ends.select("a", "b", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
-        joined = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("id").alias("c"), F.col("comp").alias("new"))
-        every = of.select("id", "c").union(ends.select("a", "ca")).union(ends.select("b", "cb")).distinct()
-        label = table(every.join(joined, "c", "left").select("id", F.coalesce("new", "c").alias("comp")))
+    label = components(table(_links(pairs, sets, threshold)))
+    crowds = _apart(members.where(F.col("n") > SMALL), label)
+    second = table(_lead_pairs(crowds).join(pairs, ["a", "b"], "left_anti"))
+    label = _joined(label, table(_links(second, sets, threshold)))
+    # All other candidates of different classes: whatever the rounds above have missed.
+    rest = _apart(members, label)
+    last = table(_small_pairs(rest.where(F.col("n") <= SMALL)).join(pairs, ["a", "b"], "left_anti"))
+    links = _links(last, sets, threshold).union(_crowd_blocks(rest.where(F.col("n") > SMALL), sets, threshold))
+    label = _joined(label, table(links))
 
     rank = F.min(F.struct(F.col("first_id").isNull().alias("n"), F.col("first_id").alias("i"), *_KEYS))
     placed = texts.drop("bands").join(label.withColumnRenamed("id", "tid"), "tid", "left").withColumn("comp", F.coalesce("comp", "tid"))

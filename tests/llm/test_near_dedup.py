@@ -1,6 +1,7 @@
 """Near-duplicate classes against brute force over all pairs."""
 
 import re
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -86,3 +87,82 @@ def test_sketch_estimates_probability_jaccard(weighted):
     both, every = va.keys() & vb.keys(), va.keys() | vb.keys()
     jp = sum(1 / sum(max(va.get(j, 0) / va[i], vb.get(j, 0) / vb[i]) for j in every) for i in both)
     assert abs((held[0] == held[1]).mean() - jp) < 0.06
+
+
+def star(rng, centre, copies, name):
+    """A text and copies of it with 8 words replaced: each 0.8 or more to it, less to each other."""
+    out = [" ".join(centre)]
+    for i in range(copies):
+        words = list(centre)
+        for j in rng.choice(len(centre) // 6 - 2, 8, replace=False):
+            words[6 + 6 * j] = f"{name}x{i}x{j}"
+        out.append(" ".join(words))
+    return out
+
+
+def matrix_classes(texts):
+    """The number of the first text of each text's class, by all pairs."""
+    sets = sets_of(texts)
+    count = Counter(x for s in sets for x in s)
+    at = {x: i for i, x in enumerate(x for x, n in count.items() if n > 1)}
+    held = np.zeros((len(texts), len(at)), np.float32)
+    for i, s in enumerate(sets):
+        held[i, [at[x] for x in s if x in at]] = 1
+    x = (held @ held.T).astype(np.int64)
+    size = np.array([len(s) for s in sets])
+    link = (5 * x >= 4 * (size[:, None] + size - x)) | np.eye(len(texts), dtype=bool)
+    label = np.arange(len(texts))
+    while True:
+        new = np.array([label[link[i]].min() for i in range(len(texts))])
+        if (new == label).all():
+            return label, int(link.sum() - len(texts)) // 2
+        label = new
+
+
+def test_star_of_2000_copies(spark):
+    texts = star(np.random.default_rng(3), [f"w{i}" for i in range(404)], 2000, "c")
+    order = np.random.default_rng(4).permutation(len(texts))
+    texts = [texts[i] for i in order]
+    want, links = matrix_classes(texts)
+    assert links >= 2000 and set(want) == {0}
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = near_dedup.classes(docs).select("__id", "rep_id").toPandas().sort_values("__id")
+    assert got.rep_id.tolist() == want.tolist()
+
+
+def crowd():
+    """Stars round centres that share most of their text, and texts that share it too but are alone."""
+    rng = np.random.default_rng(5)
+    base, texts = [f"w{i}" for i in range(404)], []
+    for s in range(4):
+        centre = [f"s{s}w{i}" if i >= 350 else x for i, x in enumerate(base)]
+        texts += star(rng, centre, 60, f"c{s}")
+    texts += [" ".join(base[:330] + [f"a{a}w{i}" for i in range(100)]) for a in range(40)]
+    return [texts[i] for i in rng.permutation(len(texts))]
+
+
+@pytest.mark.parametrize("block", [1024, 50])
+def test_crowd_of_several_classes(spark, monkeypatch, block):
+    monkeypatch.setattr(near_dedup, "BLOCK", block)
+    texts = crowd()
+    want, _ = matrix_classes(texts)
+    assert len(set(want)) > 40
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = near_dedup.classes(docs).select("__id", "rep_id").toPandas().sort_values("__id")
+    assert got.rep_id.tolist() == want.tolist()
+
+
+def test_last_round_alone_finds_all(spark, monkeypatch):
+    """The rounds of leads save work only: without any of their links, the classes are the same."""
+    links, calls = near_dedup._links, []
+
+    def none_at_first(pairs, sets, threshold):
+        calls.append(1)
+        return links(pairs, sets, threshold).limit(0 if len(calls) < 3 else 1 << 30)
+
+    monkeypatch.setattr(near_dedup, "_links", none_at_first)
+    monkeypatch.setattr(near_dedup, "BLOCK", 100)
+    texts = crowd()
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = near_dedup.classes(docs).select("__id", "rep_id").toPandas().sort_values("__id")
+    assert got.rep_id.tolist() == matrix_classes(texts)[0].tolist()
