@@ -4,6 +4,7 @@ A shard is a set of byte strings.  Its transform holds, in the order of its suff
 the bytes before each suffix (seven at a time, as one symbol) and where the suffix that begins with them stands.  Merging
 interleaves the shards by their first bytes and refines this:
 sorting the interleave stably by the symbols before its suffixes gives the one for prefixes seven bytes longer.
+Symbols are paired twice (the pair before a suffix as one symbol), so that most rounds go on by 28 bytes.
 No suffix is compared with another, and none is sorted again.  Blocks of suffixes that agree so far are kept apart; a suffix that is alone in its block is done, its
 longest common prefix with any other being the length before, and leaves the refinement.  What is left
 at the wanted depth are the repeated intervals.
@@ -92,27 +93,38 @@ class Shard:
         self.longer = place[np.maximum(order - _PACK, 0)]
 
 
+def _ranked(symbols: np.ndarray) -> np.ndarray:
+    """Symbols as small numbers in the same order; 0 stays 0."""
+    return np.unique(np.append(0, symbols), return_inverse=True)[1][1:]
+
+
 def merge(shards: list[Shard], depth: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The suffixes whose first ``depth`` bytes occur more than once: shard numbers, positions and block numbers.
 
-    Blocks, numbered in the order of their strings, are the repeated intervals of the merged transform.  Each
-    round refines the interleave by ``_PACK`` bytes; the first one takes what is over.
+    Blocks, numbered in the order of their strings, are the repeated intervals of the merged transform.  The first
+    round takes what is over, the others refine the interleave by one or four times ``_PACK`` bytes.
     """
     join = lambda parts: np.concatenate([np.zeros(0, np.int64), *parts])
     base = np.concatenate([[0], np.cumsum([len(s.at) for s in shards])])[:-1].astype(np.int64)
     longer = join([s.longer + b for s, b in zip(shards, base, strict=True)])
-    # Symbols before a suffix as small numbers in the same order; 0 stays 0.
-    symbols, before = np.unique(join([[0], *[s.before for s in shards]]).astype(np.int64), return_inverse=True)
-    before = before[1:]
+    before = _ranked(join([s.before for s in shards]).astype(np.int64))
     over = depth % _PACK or _PACK
+    rounds = (depth - over) // _PACK
+    steps = [(before, longer)] * (rounds % 4)
+    if rounds >= 4:
+        for _ in range(2):  # 14, then 28 bytes
+            back = before[longer]
+            before = _ranked(np.where((before > 0) & (back > 0), back * (len(before) + 1) + before, 0))
+            longer = longer[longer]
+        steps += [(before, longer)] * (rounds // 4)
     first = join([s.first for s in shards]).astype(np.int64)
-    whole = (first >> 9 * (_PACK - over) & 511) > 0  # as many symbols before the end
-    order = np.flatnonzero(whole)
+    order = np.flatnonzero((first >> 9 * (_PACK - over) & 511) > 0)  # as many symbols before the end
     order = order[np.argsort(first[order] >> 9 * (_PACK - over), kind="stable")]
     c = first[order] >> 9 * (_PACK - over)
     block = np.zeros(len(order), np.int64)
-    for length in range(over, depth + 1, _PACK):
-        if length > over:
+    for step in [None, *steps]:
+        if step is not None:
+            before, longer = step
             c = before[order]
             some = c > 0
             order, block, c = order[some], block[some], c[some]

@@ -3,9 +3,10 @@
 What has to be compared is first narrowed down, without losing anything: in every string of ``width``
 bytes the smallest hash of its 40-byte grams is its anchor, so equal strings have equal anchors at the
 same place.  Neighbouring starts with one anchor form a run.  Runs whose anchor occurs once in the corpus
-are done; equal runs are collapsed to one with a multiplicity.
+are done; equal runs are collapsed to one with a multiplicity, by two 64-bit hashes (of the anchor and of all
+bytes): a run that occurs several times is repeated as a whole, which these hashes decide, not the merge.
 
-The distinct runs that remain are dealt by anchor to buckets of bounded size.  In each, shards of runs get their Burrows-Wheeler
+The distinct runs that share an anchor with others are dealt by anchor to buckets of bounded size.  In each, shards of runs get their Burrows-Wheeler
 transforms, these are merged by interleave refinement (``bwt_merge``), and the blocks that still have several suffixes at
 depth ``width`` are the repeated intervals.  They go back to the runs and to the documents.
 
@@ -175,6 +176,8 @@ def _verdicts(pieces: DataFrame, width: int, total: int, bucket_bytes: int) -> D
     buckets = max(1, -(-total // bucket_bytes))
 
     def decide(group: pa.Table) -> pa.Table:
+        # Neighbours are alike: dealt to different shards, they agree with few strings of their own.
+        group = group.sort_by([("anchor", "ascending"), ("content", "ascending")])
         strings = group.column("piece").to_pylist()
         times = group.column("times").to_pylist()
         spans = []
@@ -197,31 +200,34 @@ def _repeated_anchors(runs: DataFrame) -> DataFrame:
     return table(runs.join(again, "anchor"))
 
 
-def spans_of(docs: DataFrame, text: str = "text", key: str = "doc_id", width: int = 200, crowd: int = 1000, bucket_bytes: int = 1 << 20) -> DataFrame:
+def spans_of(docs: DataFrame, text: str = "text", key: str = "doc_id", width: int = 200, crowd: int = 1000, bucket_bytes: int = 1 << 18) -> DataFrame:
     """(__id, __h1, __h2, starts): for each document with repeated strings, ranges of their starts in any order."""
     if width < 2 * GRAM:
         raise ValueError(f"width must be {2 * GRAM} or more")
     body = _bodies(docs, text, key)
-    rows, calm_rows = _repeated_anchors(table(run_table(body, width))), []
+    rows = _repeated_anchors(table(run_table(body, width)))
+    shared, alone, contested = [], [], []
+    whole = F.array(F.struct(F.lit(0).alias("first"), (F.col("only.n") - 1).alias("last")))
     for part in (32, 8, 1, 0):
-        distinct = rows.groupBy("anchor", "content").agg(F.count(F.lit(1)).alias("times"), *[F.first(c).alias(c) for c in (*_DOC, "lo", "n")])
-        distinct = table(distinct)
-        crowded = table(distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > crowd).select("anchor"))
-        if not part or crowded.isEmpty():  # single starts with one anchor are equal
-            calm_rows.append((rows, distinct))
+        shared.append(rows.select(*_DOC, "lo", "anchor", "content"))
+        distinct = table(rows.groupBy("anchor", "content").agg(F.count(F.lit(1)).alias("times"), *[F.first(c).alias(c) for c in (*_DOC, "lo", "n")]))
+        # One row an anchor: of how many distinct runs, and the run itself if it is the only one.
+        held = table(distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("runs"), F.first(F.struct("content", "n")).alias("only")))
+        # Equal runs that are all there is of their anchor have nothing else to be compared with.
+        alone.append(held.where("runs = 1").select("anchor", F.col("only.content").alias("content"), whole.alias("spans")))
+        most = crowd if part else 1 << 62  # single starts with one anchor are equal
+        contested.append(distinct.join(held.where((F.col("runs") > 1) & (F.col("runs") <= most)).select("anchor"), "anchor"))
+        crowded = table(held.where(F.col("runs") > most).select("anchor"))
+        if crowded.isEmpty():
             break
-        calm_rows.append((rows.join(crowded, "anchor", "left_anti"), distinct.join(crowded, "anchor", "left_anti")))
+        # The rows of crowds stay in ``shared``: their runs are never decided as a whole, so they meet nothing there.
         rows = _repeated_anchors(table(_split(_with_texts(body, rows.join(crowded, "anchor", "left_semi")), width, part)))
-    bytes_of = lambda d: d.agg(F.coalesce(F.sum(F.col("n") + width - 1), F.lit(0)).alias("s")).first()["s"]
-    shared = reduce(DataFrame.unionByName, [r.select(*_DOC, "lo", "anchor", "content") for r, _ in calm_rows])
-    calm = table(reduce(DataFrame.unionByName, [d.select(*_DOC, "lo", "n", "anchor", "content", "times") for _, d in calm_rows]))
-    # Equal runs that are all there is of their anchor have nothing else to be compared with.
-    rivals = table(calm.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("anchor"))
-    contested = table(calm.join(rivals, "anchor", "left_semi"))
-    whole = F.array(F.struct(F.lit(0).alias("first"), (F.col("n") - 1).alias("last")))
-    alone = calm.join(rivals, "anchor", "left_anti").where("times > 1").select("anchor", "content", whole.alias("spans"))
-    decided = _verdicts(_pieces(_with_texts(body, contested), width), width, bytes_of(contested), bucket_bytes)
-    found = table(decided.unionByName(alone))
+    union = lambda parts: reduce(DataFrame.unionByName, parts)
+    rivals = table(union([c.select(*_DOC, "lo", "n", "anchor", "content", "times") for c in contested]))
+    total = rivals.agg(F.coalesce(F.sum(F.col("n") + width - 1), F.lit(0)).alias("s")).first()["s"]
+    decided = _verdicts(_pieces(_with_texts(body, rivals), width), width, total, bucket_bytes)
+    found = table(decided.unionByName(union(alone)))
+    shared = union(shared)
     hits = shared.join(found, ["anchor", "content"])
     moved = F.transform("spans", lambda x: F.struct((x["first"] + F.col("lo")).alias("first"), (x["last"] + F.col("lo")).alias("last")))
     return hits.groupBy(*_DOC).agg(F.flatten(F.collect_list(moved)).alias("starts"))
