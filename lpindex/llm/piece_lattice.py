@@ -5,7 +5,7 @@
    joined to the piece table (a vocabulary, of fixed size, broadcast), edges are grouped by
    pre-token, and a higher-order ``aggregate`` folds them into the best path (Viterbi).
 3. Paths go back to the documents.  The ``hot`` pre-tokens that occur in most chunks are broadcast (their number
-   is the bound); the others are written once for each chunk they occur in, and the task that
+   is the bound); the others are written once for each chunk they occur in, in the order of the chunks, and the task that
    encodes a chunk reads that chunk's list only.  No text is shuffled.
 
 A chunk is a range of rows of one input file, so it doesn't depend on how Spark splits the files.
@@ -26,7 +26,7 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.parquet as pq
+import pyarrow.dataset as ds
 from pyarrow import fs as pafs
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -36,6 +36,8 @@ from pyspark.sql import types as T
 from lpindex.llm import pieces as P
 from lpindex.llm.common import clear, shared_dir, small_batches, table
 
+#: Folders that the lists of rare pre-tokens are dealt to.
+SLOTS = 1024
 #: A worker's common paths, by run: made once for all of its tasks.
 _COMMON: dict[str, dict] = {}
 
@@ -48,25 +50,40 @@ def piece_table(spark: SparkSession, model: str = P.MODEL) -> DataFrame:
     return spark.createDataFrame(rows, "piece string, id int, score double")
 
 
+def length_table(spark: SparkSession, model: str = P.MODEL) -> DataFrame:
+    """(start, lengths): for the first three characters of longer pieces, how long a piece that begins with them, or a piece that they begin with, can be."""
+    known, of = P.load(model), {}
+    for piece in known.score:
+        if len(piece) > 2:
+            of.setdefault(piece[:3], {1, *([2] if piece[:2] in known.score else [])}).add(len(piece))
+    return spark.createDataFrame([(k, sorted(v)) for k, v in of.items()], "start string, lengths array<int>")
+
+
 def lattice(tokens: DataFrame, model: str = P.MODEL) -> DataFrame:
     """The best path of each distinct ``token``, as (token, path): piece ids; -1 - code point for an unknown character."""
     spark, known = tokens.sparkSession, P.load(model)
     token, size = F.col("token"), F.length("token")
     starts = tokens.where(size > 0).select("token", F.explode(F.sequence(F.lit(1), size)).alias("b"))
-    spots = starts.select("token", "b", F.explode(F.sequence(F.lit(1), F.least(F.lit(known.longest), size - F.col("b") + 1))).alias("n"))
+    # Of the substrings from a start on, those as long as no piece with its first three characters needn't be looked up.
+    told = starts.withColumn("start", F.substring(token, F.col("b"), F.lit(3))).join(F.broadcast(length_table(spark, model)), "start", "left")
+    spots = told.select("token", "b", F.explode(F.coalesce("lengths", F.array(F.lit(1), F.lit(2)))).alias("n")).where(F.col("n") <= size - F.col("b") + 1)
     parts = spots.select("token", "b", "n", F.substring(token, F.col("b"), F.col("n")).alias("piece"))
     edges = parts.join(F.broadcast(piece_table(spark, model)), "piece", "left").where("id is not null or n = 1")
     edge = F.struct((F.col("b") + F.col("n") - 1).alias("e"), (1 - F.col("b")).alias("b"), F.coalesce("id", -1 - _code_point(F.col("piece"))).alias("id"), F.coalesce("score", F.lit(known.unknown)).alias("s"))
     grouped = edges.groupBy("token").agg(F.sort_array(F.collect_list(edge)).alias("edges"))
-    # Edges come by their end.  The fold has the best (score, -start, piece) for each place so far; an edge puts up
-    # a new place or contends for the last.  Of equal scores the longest last piece wins, as its start is the smallest.
-    zero = F.array(F.struct(F.lit(0.0).alias("s"), F.lit(0).alias("b"), F.lit(0).alias("id")))
+    # Edges come by their end, the shortest first, which every place has.  The fold holds the best (score, -start, piece) of the
+    # places before, and that of the last place apart: only a new place copies the list.  Of equal scores the longest
+    # last piece wins, as its start is the smallest.
+    place = lambda s, b, i: F.struct(s.alias("s"), b.alias("b"), i.alias("id"))
+    zero = F.struct(F.array().cast("array<struct<s:double,b:int,id:int>>").alias("done"), place(F.lit(0.0), F.lit(0), F.lit(0)).alias("last"))
 
     def put(acc: Column, x: Column) -> Column:
-        reach = F.struct((F.get(acc, -x["b"])["s"] + x["s"]).alias("s"), x["b"].alias("b"), x["id"].alias("id"))
-        return F.when(F.size(acc) == x["e"], F.concat(acc, F.array(reach))).otherwise(F.concat(F.slice(acc, 1, x["e"]), F.array(F.greatest(F.element_at(acc, -1), reach))))
+        done, last = acc["done"], acc["last"]
+        onward = F.struct(F.concat(done, F.array(last)).alias("done"), place(last["s"] + x["s"], x["b"], x["id"]).alias("last"))
+        contend = F.struct(done.alias("done"), F.greatest(last, place(F.get(done, -x["b"])["s"] + x["s"], x["b"], x["id"])).alias("last"))
+        return F.when(x["e"] + x["b"] == 1, onward).otherwise(contend)
 
-    folded = grouped.select("token", F.aggregate("edges", zero, put).alias("back"))
+    folded = grouped.select("token", F.aggregate("edges", zero, put, lambda acc: F.concat(acc["done"], F.array(acc["last"]))).alias("back"))
     # Back from the end: at each place on the path, its piece and where that starts.
     walk = F.aggregate(
         F.sequence(F.size("back") - 1, F.lit(1), F.lit(-1)),
@@ -112,7 +129,7 @@ def encode(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list
 
         for batch in batches:
             for chunk, body in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                if chunk != now or len(seen) > 300_000:
+                if chunk != now or len(seen) > 1_000_000:
                     if seen:
                         yield out()
                     now, seen = chunk, set()
@@ -126,53 +143,57 @@ def encode(docs: DataFrame, text: str = "text", model: str = P.MODEL, keep: list
     # So many pre-tokens a task that their edges are grouped in memory.
     tasks = totals.count() // lattice_rows + 1
     paths = table(lattice(totals.select("token").repartition(tasks, "token"), model))
-    often = totals.where(F.length("token") <= 64).orderBy(F.desc("n"), "token").limit(hot).select("token")
-    often = table(often)
+    often = table(totals.where(F.length("token") <= 64).orderBy(F.desc("n"), "token").limit(hot).select("token"))
     # At most ``hot`` short pre-tokens: broadcast, and told to the tasks.
     common = paths.join(F.broadcast(often), "token", "left_semi")
     hot_paths = spark.sparkContext.broadcast(common.toArrow())
-    rare = listed.select("chunk", "token").join(F.broadcast(often), "token", "left_anti").distinct().join(paths, "token")
+    rare = listed.select("chunk", "token").join(F.broadcast(often), "token", "left_anti").join(paths, "token").withColumn("slot", F.pmod("chunk", F.lit(SLOTS)).cast("int"))
     folder = f"{shared_dir(spark)}/paths-{uuid.uuid4().hex}"
-    rare.repartition(F.col("chunk")).sortWithinPartitions("chunk").write.partitionBy("chunk").parquet(folder)
+    # A fixed number of folders; in their files the chunks come in order, so that statistics of row groups find one.
+    rare.repartition("chunk").sortWithinPartitions("slot", "chunk").write.partitionBy("slot").option("maxRecordsPerFile", 4_000_000).parquet(folder)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, find = shipped.value, re.compile(shipped.value.pattern).findall
 
         def entries(found: pa.Table) -> dict:
             flat = found.column("path").combine_chunks()
-            cut, ids = flat.offsets.to_pylist(), flat.values.to_pylist()
-            made = {}
-            for token, a, b in zip(found.column("token").to_pylist(), cut, cut[1:], strict=False):
-                path = ids[a:b]
-                if min(path) < 0:
-                    path = list(chain.from_iterable([i] if i >= 0 else [own.byte_ids[x] for x in chr(-1 - i).encode()] for i in path))
-                made[token] = array("i", path).tobytes()
+            cut, ids = flat.offsets.to_numpy(), flat.values.to_numpy().astype(np.int32)
+            raw, at = ids.tobytes(), (cut * 4).tolist()
+            tokens = found.column("token").to_pylist()
+            made = {token: raw[a:b] for token, a, b in zip(tokens, at, at[1:], strict=False)}
+            for i in np.unique(np.searchsorted(cut, np.flatnonzero(ids < 0), "right") - 1).tolist():
+                path = [[x] if x >= 0 else [own.byte_ids[c] for c in chr(-1 - x).encode()] for x in ids[cut[i] : cut[i + 1]].tolist()]
+                made[tokens[i]] = array("i", chain.from_iterable(path)).tobytes()
             return made
 
+        def rare_of(chunk: int) -> dict:
+            files, root = pafs.FileSystem.from_uri(f"{folder}/slot={chunk % SLOTS}")
+            if files.get_file_info(root).type == pafs.FileType.NotFound:
+                return {}
+            return entries(ds.dataset(root, filesystem=files, format="parquet").to_table(columns=["token", "path"], filter=ds.field("chunk") == chunk))
+
         if folder not in _COMMON:
             _COMMON.clear()
             _COMMON[folder] = entries(hot_paths.value)
-        common_ids, rare_ids, now = _COMMON[folder], {}, None
+        common_ids, now = _COMMON[folder], None
         for batch in batches:
             names = batch.schema.names
             chunks, bodies = batch.column(names.index("__chunk")).to_pylist(), batch.column(names.index("__body"))
             result = {k: [] for k in extra}
+            raws, texts = [], []
             for chunk, body in zip(chunks, bodies, strict=True):
                 if chunk != now:
-                    now, rare_ids = chunk, {}
-                    files, root = pafs.FileSystem.from_uri(f"{folder}/chunk={chunk}")
-                    if files.get_file_info(root).type != pafs.FileType.NotFound:
-                        rare_ids = entries(pq.read_table(root, columns=["token", "path"], filesystem=files, partitioning=None))
-                    look = {**common_ids, **rare_ids}.__getitem__
+                    now, look = chunk, {**common_ids, **rare_of(chunk)}.__getitem__
                 t = body.as_py()
                 raw = b"".join(map(look, find(" " + t))) if t else b""
-                ids = np.frombuffer(raw, np.int32)
-                result["n_tokens"].append(len(ids))
-                result["decoded_equal"].append(t is None or (own.decode(ids.tolist()) if t else "") == t)
+                raws.append(raw)
+                texts.append(t)
+                result["n_tokens"].append(len(raw) // 4)
                 if digest:
                     result["ids_sha256"].append(hashlib.sha256(raw).hexdigest())
                 if with_ids:
-                    result["ids"].append(None if t is None else ids)
+                    result["ids"].append(None if t is None else np.frombuffer(raw, np.int32))
+            result["decoded_equal"] = own.spell(raws, texts)
             arrays = []
             for k in extra:
                 if k == "ids":

@@ -16,6 +16,8 @@ from __future__ import annotations
 import re
 from functools import lru_cache
 
+import numpy as np
+
 #: The place of the public vocabulary files; callers may pass another.
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 PATTERN = r" *[^\W{0}]+| *(?:[^\w \n]|[{0}])+|\n| +"
@@ -34,6 +36,9 @@ class Pieces:
         known = {i: p.encode() for p, i, _ in rows} | {i: bytes([b]) for b, i in enumerate(byte_ids)}
         #: The bytes of each id; control pieces have none.
         self.text = [known.get(i, b"") for i in range(max(known) + 1)]
+        self._sizes = np.array([len(x) for x in self.text], np.int64)
+        self._starts = np.cumsum(self._sizes) - self._sizes
+        self._flat = np.frombuffer(b"".join(self.text), np.uint8)
 
     def split(self, text: str) -> list[str]:
         return re.findall(self.pattern, " " + text) if text else []
@@ -41,6 +46,24 @@ class Pieces:
     def decode(self, ids) -> str:
         return b"".join(map(self.text.__getitem__, ids))[1:].decode()
 
+    def spell(self, raws: list[bytes], texts: list[str | None], most: int = 1 << 22) -> list[bool]:
+        """Whether the ids of each text (32-bit integers) decode to it; ids are spelled together, about ``most`` bytes of text at a time."""
+        out: list[bool] = []
+        lo = 0
+        while lo < len(raws):
+            hi, size = lo, 0
+            while hi < len(raws) and (hi == lo or size < most):
+                size += len(texts[hi] or "")
+                hi += 1
+            ids = np.frombuffer(b"".join(raws[lo:hi]), np.int32)
+            n = self._sizes[ids]
+            ends = np.cumsum(n)
+            spelled = self._flat[np.repeat(self._starts[ids] - ends + n, n) + np.arange(int(ends[-1]) if len(ends) else 0)].tobytes()
+            cut = np.append(0, ends)[np.cumsum([0, *[len(r) // 4 for r in raws[lo:hi]]])].tolist()
+            out += [spelled[a:b] == ((" " + t).encode() if t else b"") for a, b, t in zip(cut, cut[1:], texts[lo:hi], strict=False)]
+            lo = hi
+        return out
+
     def rows(self) -> list[tuple[str, int, float]]:
         return [(p, i, self.score[p]) for p, i in self.ids.items()]
 
