@@ -18,9 +18,11 @@ HOT_SHARE = 1000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset (local mode only)."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = "file://" + tempfile.mkdtemp(prefix="lpindex-")
         spark.sparkContext.setCheckpointDir(base)
     return base.rstrip("/")
@@ -47,19 +49,28 @@ def hot_keys(df: DataFrame, keys: list[str], share: int = HOT_SHARE) -> DataFram
     return counts.join(F.broadcast(total), F.col("__n") >= F.greatest(F.col("__least"), F.lit(64))).select(*keys)
 
 
-def skew_left_join(left: DataFrame, right: DataFrame, keys: list[str], share: int = HOT_SHARE) -> DataFrame:
-    """left join of ``left`` with ``right`` (at most one row a key) that no hot key of ``left`` can unbalance.
+def skew_left_join(left: DataFrame, right: DataFrame, keys: list[str], share: int = HOT_SHARE, spots: int = 1 << 20) -> DataFrame:
+    """left join of ``left`` with ``right`` (a stored table, at most one row a key) that no hot key of ``left`` can unbalance.
 
-    Rows of hot keys meet their partner by a broadcast of at most ``share`` rows; the others by a shuffle.
+    Two branches: rows of hot keys meet their partner by a broadcast of at most ``share`` rows and aren't shuffled, nor
+    are rows with a null key or without a partner, as far as a fixed number of hash classes tells; the others are joined by a shuffle.
     """
     extra = [c for c in right.columns if c not in keys]
-    hot = hot_keys(left, keys, share)
-    held = right.join(F.broadcast(hot), keys, "left_semi").select(*keys, F.lit(True).alias("__hot"), *[F.col(c).alias(f"__h_{c}") for c in extra])
-    marked = left.join(F.broadcast(held), keys, "left")
-    # A hot row has found its partner; it goes to a random place in the shuffle.
-    spread = F.when(F.col("__hot"), F.xxhash64(*[F.col(c) for c in left.columns])).otherwise(F.lit(0))
-    joined = marked.withColumn("__s", spread).join(right.withColumn("__s", F.lit(0).cast("long")), [*keys, "__s"], "left")
-    return joined.select(*left.columns, *[F.coalesce(F.col(f"__h_{c}"), F.col(c)).alias(c) for c in extra])
+    hot = table(hot_keys(left, keys, share))
+    held = right.join(F.broadcast(hot), keys, "left_semi")
+    spot = F.pmod(F.xxhash64(*keys), F.lit(spots))
+    some = right.join(F.broadcast(hot.withColumn("__hot", F.lit(True))), keys, "left").where("__hot is null").select(spot.alias("__spot")).distinct()
+    marked = left.join(F.broadcast(hot.withColumn("__hot", F.lit(True))), keys, "left").withColumn("__at", spot).join(F.broadcast(some), F.col("__at") == F.col("__spot"), "left")
+    far = F.col("__hot").isNull() & F.col("__spot").isNotNull()
+    for k in keys:
+        far = far & F.col(k).isNotNull()
+    near = marked.where(~far).select(*left.columns).join(F.broadcast(held), keys, "left")
+    return near.select(*left.columns, *extra).unionByName(marked.where(far).select(*left.columns).join(right, keys, "left").select(*left.columns, *extra))
+
+
+def packed(df: DataFrame, text: str) -> DataFrame:
+    """``__row`` with all columns of ``df`` and ``__text``: no column's name can clash with an operator's own."""
+    return df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("__row"), F.col(f"`{text}`").alias("__text"))
 
 
 def clear(df: DataFrame, *names: str) -> DataFrame:

@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lpindex.llm.common import clear, skew_left_join
+from lpindex.llm.common import clear, skew_left_join, table
 
 RESULTS = ("host", "path", "rule", "verdict")
 
@@ -74,5 +74,5 @@ def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "
     best = hits.where("digest = r_digest").groupBy("__host", "__start").agg(F.max("rank").alias("best")).select("__host", "__start", F.col("best.t").alias("__rule"), F.col("best.v").alias("__verdict"))
 
     keyed = source.withColumn("__start", F.substring("__path", 1, longest))
-    out = skew_left_join(keyed, best, ["__host", "__start"])
+    out = skew_left_join(keyed, table(best), ["__host", "__start"])
     return out.select(*[c for c in named.columns if c != "__url" and c not in RESULTS], F.col("__host").alias("host"), F.col("__path").alias("path"), F.col("__rule").alias("rule"), F.coalesce("__verdict", F.lit(default)).alias("verdict"))

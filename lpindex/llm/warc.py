@@ -37,6 +37,8 @@ from lpindex.llm.common import shared_dir, skew_left_join, small_batches, table
 
 #: Rows of a merge range, about, and the bound on the sample that ranges are chosen from.
 RANGE_ROWS, SAMPLE = 200_000, 50_000
+#: Bytes of an archive that are read in one go.
+STRETCH = 4 << 20
 _EPOCH = datetime(2020, 1, 1, tzinfo=timezone.utc)
 INDEX = "url_key string, ts long, page_id long, archive string, at long, size long, record_type string"
 
@@ -100,7 +102,7 @@ def plan(pages: DataFrame, payload: str, key: str, least_bytes: int) -> DataFram
     body = F.coalesce(F.col(payload).cast("string"), F.lit(""))
     hashed = pages.withColumn("__sha", F.unhex(F.sha1(body))).withColumn("__size", F.octet_length(body).cast("long"))
     groups = hashed.where(F.col("__size") >= least_bytes).groupBy("__sha").agg(F.max(key).alias("__best"), F.count(F.lit(1)).alias("__times")).where("__times > 1").drop("__times")
-    # Only ids and digests decide; a hot payload's rows are dealt evenly.
+    # Only ids and digests decide; rows of hot payloads and of payloads that occur once aren't shuffled.
     return skew_left_join(hashed, table(groups), ["__sha"])
 
 
@@ -208,7 +210,9 @@ def read(index: DataFrame, folder: str) -> DataFrame:
                 cols = list(zip(*rows, strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.string(), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.string()), strict=True)], names=["page_id", "url", "record_type", "payload_digest", "payload_bytes", "refers_to", "payload"])
 
-    places = index.select("archive", "at", "size")
-    # Stretches of an archive of 64 MB each, read in order.
-    dealt = places.repartition("archive", F.floor(F.col("at") / (1 << 26))).sortWithinPartitions("archive", "at")
+    places = table(index.select("archive", "at", "size"))
+    # Stretches of an archive, read in order; as many tasks as there are stretches, whatever the index itself weighs.
+    total = places.agg(F.coalesce(F.sum("size"), F.lit(0)).alias("s")).first()["s"]
+    tasks = max(1, -(-total // STRETCH))
+    dealt = places.repartition(tasks, "archive", F.floor(F.col("at") / STRETCH)).sortWithinPartitions("archive", "at")
     return dealt.mapInArrow(run, "page_id long, url string, record_type string, payload_digest string, payload_bytes long, refers_to long, payload string")
