@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from lpindex.llm import bytehash as H
-from lpindex.llm.common import clear, map_texts
+from lpindex.llm.common import clear, map_texts, packed
 
 SPANS = T.ArrayType(T.StructType([T.StructField("first", T.IntegerType()), T.StructField("last", T.IntegerType())]))
 RESULTS = ("n_words", "n_hit", "n_items", "items", "word_spans", "byte_spans")
@@ -154,9 +154,10 @@ def contaminated():
     return (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))
 
 
-def drop_documents(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """The documents that aren't contaminated, with their own columns (an own column named like a result is lost)."""
-    return scan(docs, benchmark, **options).where(~contaminated()).drop(*RESULTS)
+def drop_documents(docs: DataFrame, benchmark: DataFrame, text: str = "text", **options) -> DataFrame:
+    """The documents that aren't contaminated, with all their own columns, whatever these are called."""
+    out = scan(packed(docs, text), benchmark, text="__text", keep=["__row"], **options)
+    return out.where(~contaminated()).select("__row.*")
 
 
 def remove_spans(docs: DataFrame, benchmark: DataFrame, text: str = "text", **options) -> DataFrame:

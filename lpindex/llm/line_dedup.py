@@ -150,3 +150,12 @@ def dedup(docs: DataFrame, text: str = "text", key: str = "doc_id", min_words: i
     n_removed = F.coalesce(F.size("__drop"), F.lit(0)).cast("long")
     fixed = F.when(F.col("__drop").isNotNull(), kept).otherwise(F.col(text)).alias(text)
     return joined.select(*[fixed if c == text else F.col(c) for c in docs.columns], n_lines.alias("n_lines"), n_removed.alias("n_removed"))
+
+
+def drop_lines(docs: DataFrame, text: str = "text", key: str = "doc_id", length: str = "n_chars", **options) -> DataFrame:
+    """``docs`` with repeated lines cut out of ``text``; of the other columns only ``length``, if there is one, follows the new text."""
+    others = [c for c in docs.columns if c not in (text, key)]
+    held = [F.struct(*[F.col(f"`{c}`") for c in others]).alias("__others")] if others else []
+    out = dedup(docs.select(F.col(key).alias("__key"), F.col(text).alias("__text"), *held), text="__text", key="__key", **options)
+    fixed = {text: F.col("__text"), key: F.col("__key"), length: F.length("__text").cast(docs.schema[length].dataType) if length in docs.columns else None}
+    return out.select(*[fixed[c].alias(c) if c in fixed else F.col(f"__others.`{c}`").alias(c) for c in docs.columns])

@@ -14,8 +14,8 @@ paired with the one that leads most of its buckets.  Then, in crowded buckets th
 shares most with others leads, and the others are paired with it.  These two make a number of pairs in proportion to the buckets and
 leave little to the third, which compares all candidates that are still in different classes: those of small buckets
 one by one, crowds in blocks by products of shingle matrices, after texts are left out that can't reach the threshold
-with the shingles that other classes of the block hold.  No candidate is left out, so a crowd
-of n texts in different classes costs n * n / 2 comparisons.  With 32 bands of 4 rows, a
+with the shingles that other classes of the block hold.  No candidate is left out: a crowd of n texts, m of them
+outside its largest class, costs n * m comparisons at most.  With 32 bands of 4 rows, a
 pair at similarity 0.8 shares no band with probability (1 - 0.8**4)**32 = 5e-8.
 
 Defined results: null texts are never duplicates; equal texts, the empty one included, are; texts
@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from lpindex.llm import bytehash as H
-from lpindex.llm.common import map_texts, table
+from lpindex.llm.common import map_texts, packed, table
 
 _GOLD = 0x9E3779B97F4A7C15
 #: Pairs of buckets of so many texts are listed; larger ones are compared in blocks of about so many texts and shingles.
@@ -252,12 +252,21 @@ def _small_pairs(small: DataFrame) -> DataFrame:
 
 
 def _crowd_blocks(crowds: DataFrame, sets: DataFrame, threshold: tuple[int, int]) -> DataFrame:
-    """Links between the classes of crowds.  A hot bucket is cut in parts; each two of them are a block of their own."""
+    """Links between the classes of crowds.
+
+    Of each bucket, the texts outside its largest class are compared with one another and with that class, whose own
+    texts need no comparison.  Both sides are cut in parts; each two parts are a block of their own.
+    """
     up, down = threshold
-    sized = crowds.join(sets.select("tid", F.size("shingles").alias("size")), "tid")
-    parts = F.ceil(F.greatest(F.count(F.lit(1)) / BLOCK, F.sum("size") / BLOCK_SHINGLES)).cast("int")
-    cut = crowds.join(table(sized.groupBy("band").agg(parts.alias("parts"))), "band").withColumn("part", F.pmod(F.xxhash64(F.lit(7), "tid"), F.col("parts")).cast("int"))
-    spread = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    held = crowds.groupBy("band", "comp").agg(F.count(F.lit(1)).alias("of"))
+    main = table(held.groupBy("band").agg(F.max(F.struct("of", "comp")).alias("m")).select("band", F.col("m.comp").alias("main")))
+    sized = crowds.join(sets.select("tid", F.size("shingles").alias("size")), "tid").join(main, "band").withColumn("inner", F.col("comp") == F.col("main"))
+    sized = table(sized.select("band", "tid", "comp", "inner", "size"))
+    parts = lambda of: F.ceil(F.greatest(F.count(F.when(of, 1)) / BLOCK, F.sum(F.when(of, F.col("size"))) / BLOCK_SHINGLES)).cast("int")
+    cut = sized.join(table(sized.groupBy("band").agg(parts(~F.col("inner")).alias("r"), parts(F.col("inner")).alias("m"))), "band")
+    draw = F.xxhash64(F.lit(7), "tid")
+    cut = cut.withColumn("part", F.when(F.col("inner"), F.col("r") + F.pmod(draw, F.col("m"))).otherwise(F.pmod(draw, F.col("r"))).cast("int"))
+    spread = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.when(F.col("inner"), F.col("r")).otherwise(F.col("r") + F.col("m")) - 1)))
     blocks = spread.select("band", "tid", "comp", "part", F.least("part", "other").alias("lo"), F.greatest("part", "other").alias("hi"))
     return blocks.join(sets, "tid").groupBy("band", "lo", "hi").applyInArrow(lambda rows: _crowd_links(rows, up, down), "a long, b long").distinct()
 
@@ -324,13 +333,13 @@ def is_representative() -> Column:
 
 
 def keep_one(docs: DataFrame, text: str = "text", key: str = "doc_id", **options) -> DataFrame:
-    """``docs`` with one document of each class; of repeated rows one stays."""
+    """``docs`` with one document of each class; of repeated rows one stays.  Columns may have any names."""
     found = classes(docs, text, key, **options).where(F.col("__h1").isNotNull())
     per = found.withColumn("__keep", is_representative()).groupBy("__id", *_KEYS).agg(F.first("__keep").alias("__keep"), F.count(F.lit(1)).alias("__same"))
-    odd = table(per.where(~F.col("__keep") | (F.col("__same") > 1)))
-    body = docs.select("*", *[F.when(F.col(text).isNotNull(), c).alias(n) for c, n in zip(_text_ids(F.col(text)), _KEYS, strict=True)])
-    joined = body.join(odd.select(F.col("__id"), F.col("__h1").alias("__o1"), F.col("__h2").alias("__o2"), "__keep", "__same"), F.col(key).eqNullSafe(F.col("__id")) & (F.col("__h1") == F.col("__o1")) & (F.col("__h2") == F.col("__o2")), "left")
+    odd = table(per.where(~F.col("__keep") | (F.col("__same") > 1)).select(F.col("__id").alias("__i"), F.col("__h1").alias("__o1"), F.col("__h2").alias("__o2"), "__keep", "__same"))
+    body = packed(docs, text).select("__row", F.col(f"__row.`{key}`").alias("__id"), *[F.when(F.col("__text").isNotNull(), c).alias(n) for c, n in zip(_text_ids(F.col("__text")), _KEYS, strict=True)])
+    joined = body.join(odd, F.col("__id").eqNullSafe(F.col("__i")) & (F.col("__h1") == F.col("__o1")) & (F.col("__h2") == F.col("__o2")), "left")
     stays = joined.where("__keep is null or __keep")
-    once = stays.where("__same is null").select(*docs.columns)
-    several = stays.where("__same is not null").withColumn("__r", F.row_number().over(Window.partitionBy("__id", *_KEYS).orderBy(F.lit(1)))).where("__r = 1").select(*docs.columns)
+    once = stays.where("__same is null").select("__row.*")
+    several = stays.where("__same is not null").withColumn("__r", F.row_number().over(Window.partitionBy("__id", *_KEYS).orderBy(F.lit(1)))).where("__r = 1").select("__row.*")
     return once.unionByName(several)

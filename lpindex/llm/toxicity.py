@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from lpindex.llm import bytehash as H
-from lpindex.llm.common import map_texts
+from lpindex.llm.common import map_texts, packed
 
 RESULTS = ("score", "predicted")
 
@@ -117,3 +117,8 @@ def score(docs: DataFrame, model: pd.DataFrame, text: str = "text", bits: int =
 
     columns = [c for c in (docs.columns if keep is None else keep) if c.lower() not in RESULTS]
     return map_texts(docs, text, [T.StructField("score", T.DoubleType()), T.StructField("predicted", T.IntegerType())], work, columns)
+
+
+def drop_documents(docs: DataFrame, model: pd.DataFrame, text: str = "text", **options) -> DataFrame:
+    """The documents that aren't called toxic, with all their own columns, whatever these are called."""
+    return score(packed(docs, text), model, text="__text", keep=["__row"], **options).where("predicted = 0").select("__row.*")
