@@ -68,3 +68,28 @@ def test_encoded(kept):
     for row, text in zip(kept[5].itertuples(), kept[4].text, strict=True):
         ids = plain(text, own)
         assert (row.n_tokens, row.ids_sha256, row.decoded_equal) == (len(ids), hashlib.sha256(array("i", ids).tobytes()).hexdigest(), True)
+
+
+ODD_COLUMNS = ["n_words", "n_hit", "n_items", "items", "word_spans", "byte_spans", "score", "predicted", "n_lines", "n_removed", "n_tokens", "ids", "bands", "no", "k1", "__x"]
+
+
+def test_stages_on_odd_tables(spark):
+    """Nulls, empty and long texts, repeated rows and columns called like the operators' own results."""
+    long = " ".join(f"w{i}" for i in range(4000))
+    item = spark.read.parquet(f"{SF}/benchmark.parquet").where("length(text) > 200").orderBy("item_id").first().text
+    rows = [(1, None), (2, ""), (2, ""), (None, "some plain words of a text that is alone"), (3, long), (4, long.replace("w2000 ", "other ")), (None, None), (5, item), (6, "one line of five words\none line of five words\nx")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "'en' as lang", "length(text) as n_chars", *[f"concat('own ', doc_id) as `{c}`" for c in ODD_COLUMNS])
+    want = {"toxicity": len(rows), "line dedup": len(rows), "near dedup": 7, "decontamination": len(rows) - 1}
+    for name, stage in corpus_pipeline.STAGES:
+        got = stage(spark, docs, SF)
+        assert stage(spark, docs.limit(0), SF).count() == 0
+        if name == "sentencepiece":
+            assert got.count() == len(rows) and got.where("not decoded_equal").count() == 0
+            continue
+        assert got.columns == docs.columns, name
+        assert got.count() == want[name], name
+        assert got.where(" or ".join(f"not `{c}` <=> concat('own ', doc_id)" for c in ODD_COLUMNS)).count() == 0, name
+    lines = corpus_pipeline.drop_lines(spark, docs, SF).where("doc_id = 6").first()
+    assert (lines.text, lines.n_chars) == ("one line of five words\nx", 24)
+    bare = corpus_pipeline.drop_lines(spark, docs.select("doc_id", "text"), SF)
+    assert bare.columns == ["doc_id", "text"] and bare.count() == len(rows)

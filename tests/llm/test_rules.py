@@ -1,10 +1,14 @@
 """Odd rows and properties of quality rules, decontamination, URL filters and toxicity."""
 
 import math
+from collections import defaultdict
 
+import numpy as np
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lpindex.llm import decontaminate, quality_rules, toxicity, url_rules
+from lpindex.llm.common import skew_left_join, table
 from lpindex.llm.queries import URL_RULES, QUERIES
 
 SF = "/root/testdata/sf0.1"
@@ -75,3 +79,47 @@ def test_odd_toxicity(spark):
     assert len(rows) == 5 and all(0 <= r.score <= 1 for r in rows)
     none = toxicity.fit(docs, spark.createDataFrame([], "doc_id long, toxic int"))
     assert none.shape[0] == 1 and {r.predicted for r in toxicity.score(docs, none).collect()} == {0}
+
+
+def test_ftrl_equals_a_plain_loop():
+    """The updates coordinate by coordinate, with dicts."""
+    rng = np.random.default_rng(2)
+    examples = [np.unique(rng.integers(0, 50, rng.integers(0, 12))) for _ in range(200)]
+    labels = np.array([float((x < 10).sum() > 1) for x in examples])
+    alpha, beta, l1, l2 = 0.7, 1.0, 0.5, 0.3
+    z, n = defaultdict(float), defaultdict(float)
+    free = {"bias"}
+
+    def weight(k):
+        if k in free:
+            return -z[k] / ((beta + math.sqrt(n[k])) / alpha)
+        return 0.0 if abs(z[k]) <= l1 else (math.copysign(l1, z[k]) - z[k]) / ((beta + math.sqrt(n[k])) / alpha + l2)
+
+    for _ in range(3):
+        for x, y in zip(examples, labels, strict=True):
+            keys = [*x.tolist(), "bias"]
+            w = {k: weight(k) for k in keys}
+            g = 1 / (1 + math.exp(-sum(w.values()))) - y
+            for k in keys:
+                z[k] += g - (math.sqrt(n[k] + g * g) - math.sqrt(n[k])) / alpha * w[k]
+                n[k] += g * g
+    got, bias = toxicity.ftrl(examples, labels, 64, 3, alpha, beta, l1, l2)
+    assert np.allclose(got, [weight(k) for k in range(64)], atol=1e-9) and abs(bias - weight("bias")) < 1e-9
+    assert 0 < (got == 0).sum() < 64
+
+
+def test_a_hot_key_is_not_shuffled(spark):
+    """Half of the rows have one key, a fifth have none: the largest task of the join's shuffle is like the others."""
+    left = spark.range(40_000).selectExpr("id", "case when id % 2 = 0 then 'hot' when id % 5 <> 1 then concat('k', id % 4001) end as k", "id as v")
+    right = table(spark.range(4001).selectExpr("concat('k', id) as k", "id as w").union(spark.createDataFrame([("hot", -1)], "k string, w long")))
+    out = skew_left_join(left, right, ["k"])
+    plain = left.join(right, "k", "left").select("id", "k", "v", "w")
+    assert out.count() == 40_000 and out.exceptAll(plain).isEmpty()
+    # Only the rows that the shuffled branch joins are dealt by key.
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert "Union" in plan and "__s = 0" not in plan
+    far = out._jdf.queryExecution().optimizedPlan().children().apply(1)
+    rows = DataFrame(spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark._jsparkSession, far), spark)
+    assert 0 < rows.count() < 20_000 and rows.where("k = 'hot' or k is null").count() == 0
+    sizes = [r["count"] for r in rows.repartition(8, "k").groupBy(F.spark_partition_id()).count().collect()]
+    assert max(sizes) < 2 * sorted(sizes)[len(sizes) // 2]
