@@ -3,6 +3,7 @@ the Arrow bridge that hands whole texts to numpy code."""
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -35,6 +36,15 @@ def table(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def forget(made: DataFrame) -> None:
+    """Deletes the files of a ``table`` that nothing reads any more; other files are left alone."""
+    spark = made.sparkSession
+    for folder in {f.rsplit("/", 1)[0] for f in made.inputFiles()}:
+        if re.search(r"/t-[0-9a-f]{32}$", folder):
+            at = spark._jvm.org.apache.hadoop.fs.Path(folder)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def small_batches(spark: SparkSession, rows: int = 1000) -> None:
     """Whole texts travel in batches of fewer rows than Spark's default: both ends hold a batch in memory."""
     if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > rows:

@@ -33,7 +33,7 @@ from pyspark.sql import types as T
 
 from lpindex.llm import bytehash as H
 from lpindex.llm.bwt_merge import repeated
-from lpindex.llm.common import slices, small_batches, table
+from lpindex.llm.common import forget, slices, small_batches, table
 
 GRAM = 40
 _DOC = ["__id", "__h1", "__h2"]
@@ -196,8 +196,12 @@ def _verdicts(pieces: DataFrame, width: int, total: int, bucket_bytes: int) -> D
 
 
 def _repeated_anchors(runs: DataFrame) -> DataFrame:
+    """The rows of ``runs``, a table, whose anchor comes again.  The table of all runs is the largest there is: it goes."""
     again = table(runs.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("anchor"))
-    return table(runs.join(again, "anchor"))
+    kept = table(runs.join(again, "anchor"))
+    forget(runs)
+    forget(again)
+    return kept
 
 
 def spans_of(docs: DataFrame, text: str = "text", key: str = "doc_id", width: int = 200, crowd: int = 1000, bucket_bytes: int = 1 << 18) -> DataFrame:
