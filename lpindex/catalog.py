@@ -16,6 +16,7 @@ from lpindex.operators import baselines, index, maintain, mine, workload
 from lpindex.plans import evaluate, planner
 from lpindex.sources import families, graph
 from lpindex.sources.families import duckdb_edges, duckdb_values
+from lpindex.storage import small
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -57,7 +58,7 @@ def fixed_index(spark, sf_dir, family, extra=None) -> tuple[graph.Graph, index.P
 
 def path_col(automaton: index.Automaton, column: str):
     """Dotted class paths, from a broadcast table of the classes."""
-    names = {i: ".".join(p) for i, p in enumerate(automaton.paths)}
+    names = {i: ".".join(p) for p, i in automaton.ids.items()}
     return F.element_at(F.create_map(*[x for i, n in names.items() for x in (F.lit(i), F.lit(n))]), F.col(column))
 
 
@@ -166,7 +167,9 @@ def levelwise_equals_naive(spark, sf_dir):
     return mine.levelwise(tree_log(spark, sf_dir)[1], "0.01").select(fp.dotted(F.col("path")).alias("path"), "n")
 
 
-@query()
+@query(f"""WITH RECURSIVE {LOG_SQL},
+gaps AS (SELECT DISTINCT qid, array_to_string(list_filter(steps, (x, i) -> (m >> (i - 1)) & 1 = 1), '.') AS path FROM (SELECT qid, steps, unnest(range(1, CAST(1 << len(steps) AS BIGINT))) AS m FROM log))
+SELECT path, count(*) AS n FROM gaps GROUP BY path HAVING count(*) >= 0.01 * (SELECT count(*) FROM log)""")
 def gapped_mining(spark, sf_dir):
     """The contrast: a miner that allows gaps reports paths that no query has."""
     return mine.gapped(tree_log(spark, sf_dir)[1], 0.01).select(fp.dotted(F.col("path")).alias("path"), "n")
@@ -227,6 +230,18 @@ def adaptive_summary_edges(spark, sf_dir):
     return built.summary.select(path_col(a, "from_class").alias("from_path"), "label", path_col(a, "to_class").alias("to_path"), F.col("n_edges").alias("n"))
 
 
+_SUMMARY = "SELECT from_path, label, to_path, count(*) AS n FROM (SELECT DISTINCT from_path, label, to_path, src, dst FROM y) GROUP BY ALL"
+
+
+@query(_class_sql("trade_graph", SHIFTED["trade_graph"], _SUMMARY))
+def incremental_summary_edges(spark, sf_dir):
+    """Summary edges after an update: those of redone classes counted anew, the others as they were."""
+    g, built = fixed_index(spark, sf_dir, "trade_graph")
+    own = maintain.update(built, g, closed(SHIFTED["trade_graph"], g.labels()))[0]
+    a = own.automaton
+    return own.summary.select(path_col(a, "from_class").alias("from_path"), "label", path_col(a, "to_class").alias("to_path"), F.col("n_edges").alias("n"))
+
+
 @query(_class_sql("trade_graph", SHIFTED["trade_graph"], _EXTENT))
 def incremental_extents(spark, sf_dir):
     """The index of one required set, brought to another by an update: equal to a build from scratch."""
@@ -285,11 +300,22 @@ def edge_set_t(spark, sf_dir):
     return index.edge_set(graph.load(spark, sf_dir, "trade_graph"), ("order", "item", "@part", "part"))
 
 
-@query(f"""WITH {edges_cte('trade_graph')} SELECT label AS path, count(DISTINCT (src, dst)) AS t FROM e GROUP BY label""")
+_SAVING = """, plain AS (SELECT p.path, y.src, y.dst FROM (SELECT DISTINCT to_path AS path FROM y) p JOIN y ON ends_with('.' || y.to_path, '.' || p.path)),
+kept AS (SELECT to_path AS path, count(*) AS target_edges FROM (SELECT DISTINCT to_path, src, dst FROM y) GROUP BY 1)
+SELECT path, target_edges, plain_edges FROM kept JOIN (SELECT path, count(*) AS plain_edges FROM (SELECT DISTINCT path, src, dst FROM plain) GROUP BY 1) USING (path)"""
+
+
+@query(_class_sql("trade_graph", FIXED["trade_graph"], "").rstrip() + _SAVING)
 def storage_saving(spark, sf_dir):
-    """Edges of T(label), united from the target edge sets that end in the label: nothing is lost by storing only those."""
+    """For each class, the edges that are stored (its target edge set) against the plain edge set T(p), which repeats those of all longer classes."""
     built = fixed_index(spark, sf_dir, "trade_graph")[1]
-    return built.extents.select(F.col("last_label").alias("path"), "src", "dst").distinct().groupBy("path").agg(F.count(F.lit(1)).alias("t"))
+    a = built.automaton
+    within = [(i, j) for p, i in a.ids.items() if p for j in a.candidates(p)]
+    rows = built.extents.select("class_id", "src", "dst")
+    stored = rows.groupBy("class_id").agg(F.count(F.lit(1)).alias("target_edges"))
+    united = rows.join(small([(j, i) for i, j in within], "class_id int, own int", spark), "class_id").select(F.col("own").alias("class_id"), "src", "dst").distinct()
+    plain = united.groupBy("class_id").agg(F.count(F.lit(1)).alias("plain_edges"))
+    return stored.join(plain, "class_id").select(path_col(a, "class_id").alias("path"), "target_edges", "plain_edges")
 
 
 # --- queries ----------------------------------------------------------------------------------------------------------------
@@ -308,7 +334,14 @@ _chain("family1_deref", ("item", "@seller", "supplier", "@home", "nation", "name
 _chain("family1_anchored", ("region", "nation", "customer", "order"), True)
 
 
-@query(chain_sql("trade_graph", ("region", "nation", "supplier", "name"), select="SELECT e1.src AS node_0, e1.dst AS node_1, e2.dst AS node_2, e3.dst AS node_3, {last}.dst AS node_4"))
+def instances_sql(family: str, path: fp.Path) -> str:
+    """Each step's edges first, so that the joins are over few rows."""
+    steps = ", ".join(f"s{i} AS MATERIALIZED (SELECT src, dst FROM e WHERE label = '{x}')" for i, x in enumerate(path, 1))
+    nodes = ", ".join(f"s{i}.dst AS node_{i}" for i in range(1, len(path) + 1))
+    return f"WITH {edges_cte(family)}, {steps} SELECT s1.src AS node_0, {nodes} FROM s1 " + " ".join(f"JOIN s{i} ON s{i}.src = s{i - 1}.dst" for i in range(2, len(path) + 1))
+
+
+@query(instances_sql("trade_graph", ("region", "nation", "supplier", "name")))
 def family1_paths(spark, sf_dir):
     return evaluate.instances(fixed_index(spark, sf_dir, "trade_graph")[1], ("region", "nation", "supplier", "name"))
 
@@ -341,6 +374,63 @@ def family1_all(spark, sf_dir):
     return evaluate.batch_counts(built, queries)
 
 
+@query(_ALL)
+def family1_dps_all(spark, sf_dir):
+    """The same 500 queries on the determinized summary."""
+    g = graph.load(spark, sf_dir, "trade_tree_mixed")
+    names = workload.pool(workload.root_label_paths(g, 8))
+    return baselines.determinize(g).chain_counts(workload.family1(names, 500))
+
+
+_DRAW = "(range * 2654435761 + {s} * 40503) % 4294967296"
+_FAMILY2 = f"""WITH RECURSIVE {TREE_PATHS},
+pool AS (SELECT string_split(path, '.') AS s, row_number() OVER (ORDER BY path) - 1 AS at, count(*) OVER () AS n FROM (SELECT DISTINCT path FROM r WHERE contains(path, '.'))),
+pairs AS (SELECT at, s[i] AS a, s[j] AS b, row_number() OVER (PARTITION BY at ORDER BY i, j) - 1 AS k, count(*) OVER (PARTITION BY at) AS m
+  FROM (SELECT at, s, i, unnest(range(i + 1, len(s) + 1)) AS j FROM (SELECT at, s, unnest(range(1, len(s) + 1)) AS i FROM pool)) WHERE s[i] <> s[j]),
+q AS (SELECT CAST(range AS BIGINT) AS qid, a, b FROM range(0, 500) JOIN (SELECT DISTINCT n FROM pool) ON true JOIN pairs ON pairs.at = {_DRAW.format(s=4)} % n AND pairs.k = {_DRAW.format(s=5)} % m),
+own AS (SELECT dst, string_split(path, '.') AS s FROM r),
+c AS (SELECT a, b, count(DISTINCT dst) AS n, sum(dst % 1000003) AS t FROM (SELECT DISTINCT a, b FROM q) JOIN own ON s[-1] = b AND list_contains(s[1 : len(s) - 1], a) GROUP BY ALL)
+SELECT qid, CAST(coalesce(n, 0) AS BIGINT) AS n_results, CAST(coalesce(t, 0) AS BIGINT) AS checksum FROM q LEFT JOIN c USING (a, b)"""
+
+
+@query(_FAMILY2)
+def family2_all(spark, sf_dir):
+    """500 queries of two labels, rewritten on the summary of the index that family 1 led to and answered as one batch."""
+    _, names, _, built = adaptive(spark, sf_dir, "trade_tree_mixed", 500)
+    return evaluate.descendant_counts(built, workload.family2(names, 500))
+
+
+@query(_FAMILY2)
+def family2_dps(spark, sf_dir):
+    """The same queries, each by a walk over the determinized summary."""
+    g = graph.load(spark, sf_dir, "trade_tree_mixed")
+    names = workload.pool(workload.root_label_paths(g, 8))
+    return baselines.determinize(g).descendant_counts(workload.family2(names, 500))
+
+
+#: Leaves whose values are written alike by every engine.
+LEAVES = ["name", "segment", "brand", "status", "priority", "returned"]
+_FAMILY3 = f"""WITH RECURSIVE {TREE_PATHS}, v AS ({duckdb_values('trade_tree_mixed')}),
+held AS (SELECT nid, path, value FROM v JOIN r ON r.dst = nid WHERE value IS NOT NULL AND v.label IN ({', '.join(repr(x) for x in LEAVES)})),
+drawn AS (SELECT row_number() OVER (ORDER BY (nid % 1000003 * 2654435761 + 8 * 40503) % 4294967296, nid) - 1 AS range, string_split(path, '.') AS s, value FROM held),
+q AS (SELECT CAST(range AS BIGINT) AS qid, '.' || array_to_string(s[{_DRAW.format(s=7)} % len(s) + 1 :], '.') AS tail, value FROM drawn WHERE range < 1000),
+c AS (SELECT tail, value, count(DISTINCT nid) AS n, sum(nid % 1000003) AS t FROM (SELECT DISTINCT tail, value FROM q) JOIN (SELECT nid, '.' || path AS path, value FROM v JOIN r ON r.dst = nid) USING (value) WHERE ends_with(path, tail) GROUP BY ALL)
+SELECT qid, CAST(n AS BIGINT) AS n_results, CAST(t AS BIGINT) AS checksum FROM q JOIN c USING (tail, value)"""
+
+
+@query(_FAMILY3)
+def family3_all(spark, sf_dir):
+    """1,000 queries for a path and a text, as one batch on the index that family 1 led to."""
+    g, _, _, built = adaptive(spark, sf_dir, "trade_tree_mixed", 500)
+    return evaluate.value_counts(built, g.values, workload.family3(g, 1000, leaves=LEAVES))
+
+
+@query(_FAMILY3)
+def family3_dps(spark, sf_dir):
+    g = graph.load(spark, sf_dir, "trade_tree_mixed")
+    return baselines.determinize(g).value_counts(g.values, workload.family3(g, 1000, leaves=LEAVES))
+
+
 def below_sql(family: str, a: str, b: str) -> str:
     return f"""WITH RECURSIVE {edges_cte(family)}, w(nid) AS (SELECT dst FROM e WHERE label = '{a}' UNION SELECT e.dst FROM w JOIN e ON e.src = w.nid AND e.kind = 'child')
 SELECT DISTINCT e.dst AS nid FROM w JOIN e ON e.src = w.nid WHERE e.kind = 'child' AND e.label = '{b}'"""
@@ -448,14 +538,37 @@ def pvt_partial(spark, sf_dir):
     return baselines.PathValueTrie(graph.load(spark, sf_dir, "trade_tree")).scan(("order", "priority"), "2-HIGH")
 
 
-def structure(spark, sf_dir, family: str, n: int = 500, cap: int = 2000) -> DataFrame:
+#: Searches for the end of a path and a text, by the path-value trie.
+PARTIAL = [(("order", "priority"), "2-HIGH"), (("nation", "name"), "NATION_7"), (("item", "returned"), "R"), (("part", "name"), "no such part")]
+
+
+def _partial_sql() -> str:
+    hits = " UNION ALL ".join(f"SELECT '{'.'.join(p)}' AS path, '{v}' AS value, (SELECT count(*) FROM held WHERE ends_with('.' || path, '.{'.'.join(p)}') AND value = '{v}') AS hits" for p, v in PARTIAL)
+    return f"""WITH RECURSIVE {edges_cte('trade_tree')}, r AS (SELECT dst, label AS path, 1 AS d FROM e WHERE src = 0 UNION ALL SELECT e.dst, r.path || '.' || e.label, d + 1 FROM r JOIN e ON e.src = r.dst),
+held AS MATERIALIZED (SELECT nid, path, value, d FROM ({duckdb_values('trade_tree')}) v JOIN r ON r.dst = v.nid WHERE value IS NOT NULL AND v.label NOT IN ('balance', 'price', 'total', 'quantity', 'discount', 'date'))
+SELECT path, value, hits, CAST(0 AS BIGINT) AS missed, TRUE AS verified_all FROM ({hits})"""
+
+
+@query(_partial_sql())
+def pvt_candidates(spark, sf_dir):
+    """Partial matches by the path-value trie: true hits, hits that are no candidate of the lossy skeletons (none), and whether verification left exactly the hits."""
+    trie = baselines.PathValueTrie(graph.load(spark, sf_dir, "trade_tree"))
+    rows = []
+    for path, value in PARTIAL:
+        cost, found = trie.cost(path, value), trie.scan(path, value).count()
+        plain = trie.keys.where(F.col("marks").endswith(trie._encode(path)) & (F.col("value") == value)).count()
+        rows.append((".".join(path), value, found, plain - cost["hits"], found == cost["hits"] and cost["candidates"] >= cost["hits"]))
+    return spark.createDataFrame(rows, "path string, value string, hits long, missed long, verified_all boolean")
+
+
+def structure(spark, sf_dir, family: str, n: int = 500, cap: int = 20_000, depth: int = 8) -> DataFrame:
     """Nodes and edges of the summaries, by method and threshold; a determinized summary beyond the cap counts as none."""
     g = graph.load(spark, sf_dir, family)
-    log = spark.createDataFrame([(q, list(p)) for q, p in workload.family1(workload.pool(workload.root_label_paths(g, 6)), n) if q % 5 == 0], "qid long, steps array<string>")
+    log = spark.createDataFrame([(q, list(p)) for q, p in workload.family1(workload.pool(workload.root_label_paths(g, depth)), n) if q % 5 == 0], "qid long, steps array<string>")
     counts, total, labels = mine.count_subpaths(log), log.count(), g.labels()
     rows = []
     for name, required in [("seed", [(x,) for x in labels]), *[(s, mine.required_paths(counts, total, s, labels)) for s in MIN_SUPS]]:
-        made = index.build(g, required).summary_rows()
+        made = index.summary_of(g, required)
         rows.append((name, len({x for f, _, t, _ in made for x in (f, t)}), len(made), len(required)))
     try:
         dps = baselines.determinize(g, cap)
@@ -465,9 +578,13 @@ def structure(spark, sf_dir, family: str, n: int = 500, cap: int = 2000) -> Data
     return spark.createDataFrame(rows, "method string, nodes long, edges long, required long")
 
 
-@query()
-def structure_forum(spark, sf_dir):
-    return structure(spark, sf_dir, "forum")
+def _structure(family: str) -> Callable:
+    return lambda spark, sf_dir: structure(spark, sf_dir, family)
+
+
+#: The families whose determinized summary is within its cap at every given size.
+for _f in ("trade_tree", "trade_tree_mixed", "forum", "web_tree"):
+    QUERIES[f"structure_{_f}"] = _structure(_f)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -112,9 +112,26 @@ def log_by_week(spark, sf_dir):
     return load(spark, sf_dir, "events").groupBy(F.date_trunc("week", "ts").cast("timestamp_ntz").alias("week")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("WITH RECURSIVE w(k) AS (SELECT 3 UNION SELECT n_nationkey * 10 + 4 FROM nation JOIN w ON w.k = 3 AND n_regionkey = 0) SELECT count(*) AS n FROM w")
+_BELOW_REGION = """WITH RECURSIVE w(kind, k) AS (
+  SELECT 'region' AS kind, CAST(0 AS BIGINT) AS k
+  UNION ALL
+  SELECT t.kind, t.k FROM w JOIN ({tree}) t ON t.up_kind = w.kind AND t.up = w.k)
+SELECT kind, count(*) AS n FROM w GROUP BY kind"""
+_TREE = """SELECT 'nation' AS kind, CAST(n_nationkey AS BIGINT) AS k, 'region' AS up_kind, CAST(n_regionkey AS BIGINT) AS up FROM nation
+  UNION ALL SELECT 'customer', CAST(c_custkey AS BIGINT), 'nation', CAST(c_nationkey AS BIGINT) FROM customer
+  UNION ALL SELECT 'supplier', CAST(s_suppkey AS BIGINT), 'nation', CAST(s_nationkey AS BIGINT) FROM supplier
+  UNION ALL SELECT 'order', CAST(o_orderkey AS BIGINT), 'customer', CAST(o_custkey AS BIGINT) FROM orders"""
+
+
+@query(_BELOW_REGION.format(tree=_TREE))
 def region_descendants_recursive(spark, sf_dir):
-    return load(spark, sf_dir, "nation").where("n_regionkey = 0").agg((F.count(F.lit(1)) + 1).alias("n"))
+    """All that stands below one region, level by level, by a recursive query; counted by kind."""
+    names = ("nation", "customer", "supplier", "orders")
+    body = _TREE
+    for t in names:
+        load(spark, sf_dir, t).createOrReplaceTempView(f"below_{t}")
+        body = body.replace(f"FROM {t}", f"FROM below_{t}")
+    return spark.sql(_BELOW_REGION.format(tree=body).replace("WITH RECURSIVE w(kind, k) AS", "WITH RECURSIVE w(kind, k) MAX RECURSION LEVEL 20 AS"))
 
 
 @query("SELECT event_id FROM events WHERE event_id % 10 = 3")
@@ -253,7 +270,8 @@ def label_dictionary(spark, sf_dir):
     return table.select(F.explode("m").alias("label", "label_id"))
 
 
-@query(f"{_edges()} SELECT a.src AS top, a.dst AS middle, b.dst AS leaf FROM e a JOIN e b ON b.src = a.dst WHERE a.label = 'nation' AND b.label = 'supplier'")
+@query(f"""{_edges()}, a AS MATERIALIZED (SELECT src, dst FROM e WHERE label = 'nation'), b AS MATERIALIZED (SELECT src, dst FROM e WHERE label = 'supplier')
+SELECT a.src AS top, a.dst AS middle, b.dst AS leaf FROM a JOIN b ON b.src = a.dst""")
 def instance_structs(spark, sf_dir):
     """Two-step data paths as structs."""
     from lpindex.operators import index
@@ -263,7 +281,8 @@ def instance_structs(spark, sf_dir):
     return found.select(path.alias("p")).select("p.top", "p.rest.middle", "p.rest.leaf")
 
 
-@query()
+@query("""WITH q AS (SELECT page_id AS qid, string_split(url, '/') AS s FROM pages)
+SELECT DISTINCT qid, array_to_string(s[i : j], '.') AS path FROM (SELECT qid, s, i, unnest(range(i, len(s) + 1)) AS j FROM (SELECT qid, s, unnest(range(1, len(s) + 1)) AS i FROM q))""")
 def subpaths_lateral(spark, sf_dir):
     """Subpaths of each logged query by a lateral table function, the SQL surface of the miner."""
     from lpindex import sql

@@ -19,16 +19,22 @@ from lpindex.storage import cut
 #: The root's class.
 EPSILON = 0
 MOST_TRANSITIONS = 1_000_000
+#: Tasks that the rows of one class are dealt to when extents are written.
+SPREAD = 32
 
 
 class Automaton:
     """Classes (required paths) and how they go on; lives on the driver and is broadcast."""
 
-    def __init__(self, required) -> None:
-        self.paths: list[Path] = [(), *sorted(required, key=lambda p: (len(p), p))]
-        self.ids = {p: i for i, p in enumerate(self.paths)}
-        self.labels = [p[0] for p in self.paths if len(p) == 1]
-        self.longest = max((len(p) for p in self.paths), default=0)
+    def __init__(self, required, before: Automaton | list[Path | None] | None = None) -> None:
+        """``before``: another automaton, or its paths; paths that it has too keep their numbers, so what is stored under them needn't change; new ones come behind."""
+        before = before.paths if isinstance(before, Automaton) else before
+        fresh = sorted(set(required) - set(before or ()), key=lambda p: (len(p), p))
+        #: Paths by number; None for those that are required no more.
+        self.paths: list[Path | None] = [(), *[p if p in required else None for p in before[1:]], *fresh] if before else [(), *fresh]
+        self.ids = {p: i for i, p in enumerate(self.paths) if p is not None}
+        self.labels = sorted(p[0] for p in self.ids if len(p) == 1)
+        self.longest = max(map(len, self.ids), default=0)
         self.ends_in: dict[str, list[int]] = {}
         for p, i in self.ids.items():
             if p:
@@ -66,13 +72,32 @@ class Automaton:
 
     def maximal(self) -> set[Path]:
         """Required paths that no other one ends in."""
-        return {p for p in self.paths[1:] if not any(len(q) > len(p) and is_suffix(p, q) for q in (self.paths[i] for i in self.ends_in[p[-1]]))}
+        return {p for p in self.required() if not any(len(q) > len(p) and is_suffix(p, q) for q in (self.paths[i] for i in self.ends_in[p[-1]]))}
+
+    def required(self) -> list[Path]:
+        """The required paths, by number."""
+        return [p for p in self.paths if p]
 
     def transitions(self, spark: SparkSession) -> DataFrame:
-        """(from_class, label, to_class) where the result is longer than the label alone."""
-        rows = [(c, p[-1], self.ids[p]) for p in self.paths if len(p) > 1 for c in range(len(self.paths)) if self.paths[c] and is_suffix(p[:-1], self.paths[c]) and self.step(c, p[-1]) == self.ids[p]]
-        if len(rows) > MOST_TRANSITIONS:
-            raise ValueError("too many transitions to broadcast: raise the support")
+        """(from_class, label, to_class) where the result is longer than the label alone.
+
+        A class goes on to what its own longer path is, or else to where its longest proper suffix goes: one step for
+        each class and label that leads to a longer path, shorter classes first.
+        """
+        own: dict[int, dict[str, int]] = {}
+        for p, i in self.ids.items():
+            if len(p) > 1:
+                own.setdefault(self.ids[p[:-1]], {})[p[-1]] = i
+        rows, onward, size = [], {}, 0
+        for p in sorted(self.ids, key=len):
+            if p:
+                i = self.ids[p]
+                shorter = self.resolve(p[1:]) if len(p) > 1 else EPSILON
+                onward[i] = {**onward.get(shorter, {}), **own.get(i, {})}
+                size += len(onward[i])
+                if size > MOST_TRANSITIONS:
+                    raise ValueError("too many transitions to broadcast: raise the support")
+                rows += [(i, x, t) for x, t in onward[i].items()]
         return spark.createDataFrame(rows, "from_class int, label string, to_class int")
 
     def label_classes(self, spark: SparkSession) -> DataFrame:
@@ -85,6 +110,7 @@ class PathIndex:
     extents: DataFrame  # last_label, class_id, src, dst
     summary: DataFrame  # from_class, label, to_class, n_edges
     counts: dict[Path, int] = field(default_factory=dict)
+    parts: int = 0  # updates that the extents are still spread over
 
     @property
     def spark(self) -> SparkSession:
@@ -128,23 +154,42 @@ def node_classes(edges: DataFrame, automaton: Automaton, rounds: int | None = No
     return at
 
 
+def stored(rows: DataFrame) -> DataFrame:
+    """Extents without repeated rows, written once: a directory for each last label, clustered by class and source inside it.
+
+    One shuffle serves both; a class that holds much of the data is spread over ``SPREAD`` tasks.
+    """
+    spread = rows.withColumn("part", F.pmod(F.xxhash64("src"), F.lit(SPREAD)).cast("int"))
+    dealt = spread.repartition("last_label", "class_id", "part").distinct().drop("part")
+    return cut(dealt.sortWithinPartitions("last_label", "class_id", "src"), "last_label")
+
+
 def build(graph: Graph, required, counts: dict[Path, int] | None = None) -> PathIndex:
     """The index for a set of required paths (closed under subpaths, all labels among them)."""
     automaton = Automaton(required)
     moved = push(graph.edges, node_classes(graph.edges, automaton), automaton)
     if automaton.longest > 1:
         moved = cut(moved)
-    extents = moved.select(F.col("label").alias("last_label"), F.col("to_class").alias("class_id"), "src", "dst").distinct()
+    extents = stored(moved.select(F.col("label").alias("last_label"), F.col("to_class").alias("class_id"), "src", "dst"))
     summary = moved.groupBy("from_class", "label", "to_class").agg(F.count(F.lit(1)).alias("n_edges"))
     return PathIndex(automaton, extents, summary, counts or {})
 
 
+def summary_of(graph: Graph, required) -> list[tuple[int, str, int, int]]:
+    """The summary graph alone, for statistics: no extents are written."""
+    automaton = Automaton(required)
+    moved = push(graph.edges, node_classes(graph.edges, automaton), automaton)
+    summary = moved.groupBy("from_class", "label", "to_class").agg(F.count(F.lit(1)).alias("n_edges"))
+    return PathIndex(automaton, graph.edges, summary).summary_rows()
+
+
 def seed(graph: Graph) -> PathIndex:
-    """The index without a workload: one class a label.  Extents need no join; summary edges join distinct (node, label) pairs only."""
+    """The index without a workload: one class a label.  Extents need no join and no shuffle; summary edges join distinct (node, label) pairs only."""
     spark, edges = graph.spark, graph.edges
     automaton = Automaton([(x,) for x in graph.labels()])
     classes = F.broadcast(automaton.label_classes(spark))
     extents = edges.join(classes, "label").select(F.col("label").alias("last_label"), F.col("label_class").alias("class_id"), "src", "dst")
+    extents = cut(extents, "last_label")
     into = edges.join(classes, "label").select(F.col("dst").alias("nid"), F.col("label_class").alias("from_class")).distinct().union(_root(spark).select("nid", F.col("class_id").alias("from_class")))
     out = edges.groupBy(F.col("src").alias("nid"), "label").agg(F.count(F.lit(1)).alias("n"))
     summary = into.join(out, "nid").groupBy("from_class", "label").agg(F.sum("n").alias("n_edges")).join(classes, "label").select("from_class", "label", F.col("label_class").alias("to_class"), "n_edges")

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lpindex.functions.paths import Path
-from lpindex.operators.index import EPSILON, Automaton, PathIndex, _root, push
+from lpindex.operators.index import EPSILON, Automaton, PathIndex, _root, push, stored
 from lpindex.sources.graph import Graph
 from lpindex.storage import cut
 
@@ -50,37 +50,45 @@ def restricted(edges: DataFrame, automaton: Automaton, labels: list[str]) -> Dat
     return push(last, at, automaton)
 
 
-def update(index: PathIndex, graph: Graph, required, counts: dict[Path, int] | None = None) -> tuple[PathIndex, dict]:
-    """The index for the new required paths, and what it took."""
-    old, new = index.automaton, Automaton(required)
-    added, removed, changed = diff(old.paths[1:], new.paths[1:])
+def update(index: PathIndex, graph: Graph, required, counts: dict[Path, int] | None = None, most_parts: int = 8) -> tuple[PathIndex, dict]:
+    """The index for the new required paths, and what it took.
+
+    Classes keep their numbers, so stored extents stay where they are: only those of changed and new classes are written,
+    beside them, and dropped or changed classes are filtered out of what was there.  After ``most_parts`` updates all is written anew.
+    ``rows_written`` of the report is what a rebuild's ``rows_all`` compares with.
+    """
+    old, new = index.automaton, Automaton(required, index.automaton)
+    added, removed, changed = diff(old.required(), new.required())
     redo = added | changed
-    report = {"added": len(added), "removed": len(removed), "changed": len(changed), "kept": len(new.paths) - 1 - len(redo), "labels": len({p[-1] for p in redo})}
+    report = {"added": len(added), "removed": len(removed), "changed": len(changed), "kept": len(new.required()) - len(redo), "labels": len({p[-1] for p in redo}), "rows_written": 0}
     if not (added or removed or changed):
-        return PathIndex(old, index.extents, index.summary, counts or index.counts), report
+        return PathIndex(old, index.extents, index.summary, counts or index.counts, index.parts), report
     spark = graph.spark
-    kept = [(old.ids[p], new.ids[p]) for p in new.paths[1:] if p in old.ids and p not in redo]
-    names = spark.createDataFrame(kept, "class_id int, new_id int")
-    carried = index.extents.join(F.broadcast(names), "class_id").select("last_label", F.col("new_id").alias("class_id"), "src", "dst")
-    labels = sorted({p[-1] for p in redo})
-    ids = [new.ids[p] for p in redo]
+    gone = sorted(old.ids[p] for p in removed | changed)
+    kept = index.extents.where(~F.col("class_id").isin(gone)) if gone else index.extents
+    labels, ids, parts = sorted({p[-1] for p in redo}), sorted(new.ids[p] for p in redo), index.parts
+    extents = kept
     if labels:
         moved = cut(restricted(graph.edges, new, labels).where(F.col("to_class").isin(ids)))
-        fresh = moved.select(F.col("label").alias("last_label"), F.col("to_class").alias("class_id"), "src", "dst").distinct()
-        extents = cut(carried.unionByName(fresh))
-    else:
-        extents = cut(carried)
+        fresh = stored(moved.select(F.col("label").alias("last_label"), F.col("to_class").alias("class_id"), "src", "dst"))
+        report["rows_written"] = fresh.count()
+        extents, parts = kept.unionByName(fresh), parts + 1
+    if parts >= most_parts:
+        extents, parts = stored(extents), 0
     # Where a class was redone, edges out of it and into it are counted anew; the others keep their counts.
-    outer = F.broadcast(spark.createDataFrame([(EPSILON, EPSILON), *kept], "old_id int, new_id int"))
-    same = index.summary.join(outer.select(F.col("old_id").alias("from_class"), F.col("new_id").alias("f")), "from_class").join(outer.select(F.col("old_id").alias("to_class"), F.col("new_id").alias("t")), "to_class")
-    same = same.select(F.col("f").alias("from_class"), "label", F.col("t").alias("to_class"), "n_edges")
-    nodes = extents.select(F.col("dst").alias("nid"), "class_id").distinct().union(_root(spark))
-    heads = nodes.where(F.col("class_id").isin(ids)) if ids else nodes.limit(0)
-    out = push(graph.edges, heads, new)
-    back = push(graph.edges.where(F.col("label").isin(labels)), nodes.where(~F.col("class_id").isin(ids)), new).where(F.col("to_class").isin(ids)) if ids else out
-    touched = (out.unionByName(back) if ids else out).groupBy("from_class", "label", "to_class").agg(F.count(F.lit(1)).alias("n_edges"))
+    stay = [EPSILON, *[new.ids[p] for p in new.required() if p not in redo]]
+    same = index.summary.where(F.col("from_class").isin(stay) & F.col("to_class").isin(stay))
+    nodes = lambda rows: rows.select(F.col("dst").alias("nid"), "class_id").distinct()
+    touched = same.limit(0)
+    if labels:
+        heads = nodes(fresh)
+        # Only nodes that edges with the affected labels leave matter for the edges into redone classes.
+        last = graph.edges.where(F.col("label").isin(labels))
+        others = nodes(kept).union(_root(spark)).join(last.select(F.col("src").alias("nid")).distinct(), "nid", "left_semi")
+        back = push(last, others, new).where(F.col("to_class").isin(ids))
+        touched = push(graph.edges, heads, new).unionByName(back).groupBy("from_class", "label", "to_class").agg(F.count(F.lit(1)).alias("n_edges"))
     summary = cut(same.unionByName(touched))
-    return collect(PathIndex(new, extents, summary, counts or {})), report
+    return collect(PathIndex(new, extents, summary, counts or {}, parts)), report
 
 
 def collect(index: PathIndex) -> PathIndex:
@@ -94,7 +102,7 @@ def collect(index: PathIndex) -> PathIndex:
             if b not in seen:
                 seen.add(b)
                 todo.append(b)
-    dead = [i for i in range(1, len(index.automaton.paths)) if i not in seen]
+    dead = sorted(i for p, i in index.automaton.ids.items() if p and i not in seen)
     if dead:
         index.extents = index.extents.where(~F.col("class_id").isin(dead))
         index.summary = index.summary.where(~F.col("from_class").isin(dead))

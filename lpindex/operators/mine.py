@@ -56,7 +56,10 @@ def levelwise(queries: DataFrame, min_sup) -> DataFrame:
             for at, name in ((1, "front"), (2, "back")):
                 parts = parts.join(F.broadcast(level.select(F.col("path").alias(name))), F.slice("path", at, length - 1) == F.col(name), "left_semi")
         counted = parts.groupBy("path").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= least)
-        if (rows := counted.limit(MOST).collect()) == []:
+        rows = counted.limit(MOST + 1).collect()
+        if len(rows) > MOST:
+            raise ValueError(f"more than {MOST} frequent paths of {length} labels: raise the support")
+        if not rows:
             return out if out is not None else counted
         level = queries.sparkSession.createDataFrame(rows, "path array<string>, n long")
         out, length = level if out is None else out.union(level), length + 1

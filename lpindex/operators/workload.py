@@ -49,12 +49,11 @@ def pool(paths: DataFrame) -> list[str]:
 
 def family1(paths: list[str], n: int) -> list[tuple[int, Path]]:
     """Contiguous parts of pool paths, drawn by query number."""
-    h = lambda q, s: (q * 2654435761 + s * 40503) % 4294967296
     out = []
     for q in range(n):
-        steps = tuple(paths[h(q, 1) % len(paths)].split("."))
-        start = h(q, 2) % len(steps)
-        out.append((q, steps[start : start + 1 + h(q, 3) % (len(steps) - start)]))
+        steps = tuple(paths[_h(q, 1) % len(paths)].split("."))
+        start = _h(q, 2) % len(steps)
+        out.append((q, steps[start : start + 1 + _h(q, 3) % (len(steps) - start)]))
     return out
 
 
@@ -71,29 +70,39 @@ def family1_log(graph: Graph, n: int, depth: int = 8, share: int = 5) -> DataFra
     return drawn.join(F.broadcast(table), "at").select("qid", F.slice(steps, (start + 1).cast("int"), count.cast("int")).alias("steps"))
 
 
+def _h(q: int, salt: int) -> int:
+    return (q * 2654435761 + salt * 40503) % 4294967296
+
+
 def family2(paths: list[str], n: int) -> list[tuple[int, str, str]]:
-    """Two labels of one pool path in their order, reference steps left out."""
-    h = lambda q, s: (q * 2654435761 + s * 40503) % 4294967296
-    usable = [p for p in ([x for x in path.split(".") if not x.startswith("@")] for path in paths) if len(p) > 1]
+    """Two distinct labels of one pool path in their order, reference steps left out."""
+    usable = []
+    for path in paths:
+        steps = [x for x in path.split(".") if not x.startswith("@")]
+        pairs = [(a, b) for i, a in enumerate(steps) for b in steps[i + 1 :] if a != b]
+        usable += [pairs] if pairs else []
     out = []
     for q in range(n):
-        steps = usable[h(q, 4) % len(usable)]
-        i = h(q, 5) % (len(steps) - 1)
-        out.append((q, steps[i], steps[i + 1 + h(q, 6) % (len(steps) - 1 - i)]))
+        pairs = usable[_h(q, 4) % len(usable)]
+        out.append((q, *pairs[_h(q, 5) % len(pairs)]))
     return out
 
 
-def family3(graph: Graph, n: int, paths: DataFrame | None = None) -> list[tuple[int, Path, str]]:
-    """A value and a part of the path to it: the first n values in the order of a hash (a query set of stated size)."""
+def family3(graph: Graph, n: int, paths: DataFrame | None = None, leaves: list[str] | None = None) -> list[tuple[int, Path, str]]:
+    """A value and a part of the path to it: the first n values in the order of a draw by node (a query set of stated size).
+
+    ``leaves`` are the labels that values are taken from (all by default).
+    """
     from lpindex.operators.baselines import root_paths
 
     held = graph.values.where("value is not null and length(value) < 200").join(root_paths(graph) if paths is None else paths, "nid")
-    rows = held.orderBy(F.xxhash64("nid"), "nid").limit(n).collect()
-    h = lambda q, s: (q * 2654435761 + s * 40503) % 4294967296
+    if leaves is not None:
+        held = held.where(F.substring_index("path", ".", -1).isin(leaves))
+    rows = held.orderBy(draw(F.pmod("nid", F.lit(1_000_003)), 8), "nid").limit(n).collect()
     out = []
     for q, r in enumerate(rows):
         steps = tuple(r["path"].split("."))
-        out.append((q, steps[h(q, 7) % len(steps) :], r["value"]))
+        out.append((q, steps[_h(q, 7) % len(steps) :], r["value"]))
     return out
 
 

@@ -10,8 +10,9 @@ from pyspark.sql import functions as F
 from lpindex.functions.paths import Path, PathQuery
 from lpindex.operators.index import PathIndex
 from lpindex.plans import planner
+from lpindex.plans.answers import counted, keys_of, tally
 from lpindex.sources.graph import ROOT
-from lpindex.storage import cut
+from lpindex.storage import cut, small
 
 
 def _extent(index: PathIndex, classes) -> DataFrame:
@@ -43,47 +44,89 @@ def instances(index: PathIndex, path: Path) -> DataFrame:
     return out.select(*[f"node_{i}" for i in range(len(path) + 1)])
 
 
-def plan_table(index: PathIndex, queries: list[tuple[int, Path]]) -> tuple[DataFrame, DataFrame, int]:
-    """Queries' plans as one trie: (node, parent, depth, class_id), (qid, node) and the depth.  Equal starts are shared."""
-    nodes: dict[tuple, int] = {}
-    steps, ends = [], []
-    for qid, path in queries:
-        parent = 0
-        for depth, classes in enumerate(planner.plan(index.automaton, path).steps, 1):
-            if (parent, classes) not in nodes:
-                nodes[parent, classes] = len(nodes) + 1
-                steps += [(nodes[parent, classes], parent, depth, c) for c in classes]
-            parent = nodes[parent, classes]
-        if parent:
-            ends.append((qid, parent))
-    spark = index.spark
-    return spark.createDataFrame(steps, "node int, parent int, depth int, class_id int"), spark.createDataFrame(ends, "qid long, node int"), max((s[2] for s in steps), default=0)
+class PlanTrie:
+    """Plans of many queries as one trie, so that equal starts are evaluated once: steps (node, parent, depth, class), ends (query, node)."""
+
+    def __init__(self, index: PathIndex, queries: list[tuple[int, Path]]) -> None:
+        nodes: dict[tuple, int] = {}
+        self.steps: list[tuple[int, int, int, int]] = []
+        self.ends: list[tuple[int, int]] = []
+        for qid, path in queries:
+            parent = 0
+            for depth, classes in enumerate(planner.plan(index.automaton, path).steps, 1):
+                if (parent, classes) not in nodes:
+                    nodes[parent, classes] = len(nodes) + 1
+                    self.steps += [(nodes[parent, classes], parent, depth, c) for c in classes]
+                parent = nodes[parent, classes]
+            if parent:
+                self.ends.append((qid, parent))
+
+
+def reached(index: PathIndex, trie: PlanTrie) -> list[DataFrame]:
+    """(node, nid) of the trie's nodes that queries end in, depth by depth.
+
+    Each depth reads the extents of its own classes only, and is kept only as far as plans go on.
+    """
+    spark, at, out = index.spark, None, []
+    goes_on, ends = {s[1] for s in trie.steps}, {n for _, n in trie.ends}
+    for d in range(1, max((s[2] for s in trie.steps), default=0) + 1):
+        rows = [(n, p, c, n in goes_on, n in ends) for n, p, depth, c in trie.steps if depth == d]
+        here = small(rows, "node int, parent int, class_id int, goes_on boolean, ends boolean", spark)
+        met = _extent(index, {r[2] for r in rows}).select("class_id", "src", "dst").join(here, "class_id")
+        if at is not None:
+            met = met.join(at.where("goes_on").select(F.col("node").alias("parent"), F.col("nid").alias("src")), ["parent", "src"], "left_semi")
+        at = met.select("node", "goes_on", "ends", F.col("dst").alias("nid")).distinct()
+        if any(r[3] for r in rows):
+            at = cut(at)
+        out.append(at.where("ends").select("node", "nid"))
+    return out
 
 
 def batch(index: PathIndex, queries: list[tuple[int, Path]]) -> DataFrame:
     """(qid, nid) for many queries in as many joins as the longest plan has, not one job each."""
-    steps, ends, depth = plan_table(index, queries)
-    rows, at = [], None
-    for d in range(1, depth + 1):
-        here = steps.where(F.col("depth") == d).select("node", "parent", "class_id")
-        reached = index.extents.select("class_id", "src", "dst").join(F.broadcast(here), "class_id")
-        if at is not None:
-            reached = reached.join(at.select(F.col("node").alias("parent"), F.col("nid").alias("src")), ["parent", "src"], "left_semi")
-        at = reached.select("node", F.col("dst").alias("nid")).distinct()
-        at = cut(at) if depth > 1 else at
-        rows.append(at)
-    if not rows:
-        return ends.select("qid", F.lit(0).cast("long").alias("nid")).limit(0)
-    return reduce(DataFrame.unionByName, rows).join(F.broadcast(ends), "node").select("qid", "nid")
+    trie = PlanTrie(index, queries)
+    if not trie.ends:
+        return index.spark.createDataFrame([], "qid long, nid long")
+    return reduce(DataFrame.unionByName, reached(index, trie)).join(small(trie.ends, "qid long, node int", index.spark), "node").select("qid", "nid")
 
 
 def batch_counts(index: PathIndex, queries: list[tuple[int, Path]]) -> DataFrame:
-    """(qid, n_results, checksum) of many queries, those without results included; results are counted before queries are told apart."""
-    steps, ends, depth = plan_table(index, queries)
-    every = index.spark.createDataFrame([(q,) for q, _ in queries], "qid long")
-    pairs = batch(index, queries)
-    found = pairs.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), F.sum(F.pmod("nid", F.lit(1_000_003))).alias("c"))
-    return every.join(found, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n_results"), F.coalesce("c", F.lit(0)).cast("long").alias("checksum"))
+    """(qid, n_results, checksum) of many queries, those without results included; results are counted by plan, before queries are told apart."""
+    trie = PlanTrie(index, queries)
+    plans = dict(trie.ends)
+    found = [tally(x, "node") for x in reached(index, trie)]
+    return counted(index.spark, [(q, plans.get(q, 0)) for q, _ in queries], reduce(DataFrame.unionByName, found).withColumnRenamed("node", "key") if found else None)
+
+
+def descendant_counts(index: PathIndex, queries: list[tuple[int, str, str]], most: int = 200) -> DataFrame:
+    """(qid, n_results, checksum) of many queries ``//a//b``.
+
+    Different questions are answered once: those with finite and few label paths as one batch of chains, whose shared
+    starts are evaluated once; the others (a cycle in what the summary leaves) one by one, by walking.
+    """
+    asked, of = keys_of(queries)
+    chains, walks = [], []
+    for (a, b), key in asked.items():
+        paths = planner.rewrite(index, a, b, most)
+        if paths is None:
+            walks.append(descendant(index, a, b, "reach").select(F.lit(key).alias("key"), "nid"))
+        else:
+            chains += [(key, p) for p in paths]
+    nodes = reduce(DataFrame.unionByName, [batch(index, chains).select(F.col("qid").cast("int").alias("key"), "nid"), *walks])
+    return counted(index.spark, of, tally(nodes.distinct(), "key"))
+
+
+def value_counts(index: PathIndex, values: DataFrame, queries: list[tuple[int, Path, str]]) -> DataFrame:
+    """(qid, n_results, checksum) of many queries for a path and a text; only nodes that hold one of the texts are kept of the paths' ends."""
+    asked, of = keys_of(queries)
+    trie = PlanTrie(index, [(k, p) for (p, _), k in asked.items()])
+    plans = dict(trie.ends)
+    wanted = small([(k, plans[k], v) for (_, v), k in asked.items() if k in plans], "key int, node int, value string", index.spark)
+    if not trie.ends:
+        return counted(index.spark, of, None)
+    held = cut(values.join(wanted, "value").select("key", "node", "nid").distinct())
+    ends = reduce(DataFrame.unionByName, reached(index, trie))
+    return counted(index.spark, of, tally(held.join(ends, ["node", "nid"], "left_semi").select("key", "nid"), "key"))
 
 
 def descendant(index: PathIndex, a: str, b: str, mode: str = "auto") -> DataFrame:

@@ -84,7 +84,9 @@ def load(spark: SparkSession, sf_dir: str, family: str) -> Graph:
 
 
 def from_rows(spark: SparkSession, edges: list[tuple], values: list[tuple] = ()) -> Graph:
-    """A graph given as (src, label, dst) rows; for examples and tests."""
-    kind = F.when(F.col("label").startswith("@"), "attr").otherwise("child")
-    frame = spark.createDataFrame(list(edges), "src long, label string, dst long").withColumn("kind", kind)
+    """A graph given as (src, label, dst) rows; for examples and tests.  Edges out of an attribute's node are references."""
+    edges = list(edges)
+    inner = {d for _, x, d in edges if x.startswith("@")}
+    rows = [(s, x, d, "attr" if x.startswith("@") else "ref" if s in inner else "child") for s, x, d in edges]
+    frame = spark.createDataFrame(rows, "src long, label string, dst long, kind string")
     return Graph(frame, spark.createDataFrame(list(values), "nid long, value string"), "rows")

@@ -6,19 +6,31 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: Rows of a driver-made table that may be broadcast; larger ones are joined as the optimizer sees fit.
+MOST_BROADCAST = 200_000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a folder of our own where it is unset."""
+    """spark.checkpoint.dir, or a folder of our own where it is unset (local mode only)."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = "file://" + tempfile.mkdtemp(prefix="lpindex-")
         spark.sparkContext.setCheckpointDir(base)
     return base.rstrip("/")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """``df``, computed once, kept in the shared folder and read from there: safe when executors are lost."""
+def cut(df: DataFrame, by: str | None = None) -> DataFrame:
+    """``df``, computed once, kept in the shared folder (a directory for each value of ``by``) and read from there: safe when executors are lost."""
     path = f"{shared_dir(df.sparkSession)}/c-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path).select(*df.columns)
+
+
+def small(rows: list[tuple], schema: str, spark: SparkSession) -> DataFrame:
+    """A driver-made table, to be broadcast as long as it is small."""
+    out = spark.createDataFrame(rows, schema)
+    return F.broadcast(out) if len(rows) <= MOST_BROADCAST else out

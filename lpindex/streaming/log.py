@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lpindex.engine import AdaptiveEngine
+from lpindex.engine import AdaptiveEngine, exists
 from lpindex.functions.paths import subpaths_col
 
 
@@ -42,16 +42,29 @@ def view_to_purchase(events: DataFrame, within: str = "1 hour") -> DataFrame:
     return buy.join(view, near).select("user_id", "purchase_id", "view_id")
 
 
-def refresher(engine: AdaptiveEngine, min_sup, told: Callable[[int, dict], None] | None = None) -> Callable[[DataFrame, int], None]:
-    """For ``foreachBatch``: each batch of the log is observed once, by its number, and the index refreshed."""
+def refresher(engine: AdaptiveEngine, min_sup, told: Callable[[int, dict], None] | None = None, folder: str | None = None) -> Callable[[DataFrame, int], None]:
+    """For ``foreachBatch``: each batch of the log is observed once, by its number, and the index refreshed.
+
+    With ``folder``, the batches are kept there, one directory each.  After a restart those that are complete are observed
+    again from there before anything else, and a batch that comes again changes nothing.
+    """
     done: set[int] = set()
+    spark = engine.graph.spark
+    if folder is not None and exists(spark, folder):
+        held = spark.read.option("basePath", folder).parquet(f"{folder}/batch=*")
+        done |= {r["batch"] for r in held.select("batch").distinct().collect() if exists(spark, f"{folder}/batch={r['batch']}/_SUCCESS")}
+        if done:
+            engine.observe(held.where(F.col("batch").isin(sorted(done))).select("qid", "steps"))
+            engine.refresh(min_sup)
 
     def run(batch: DataFrame, number: int) -> None:
         if number in done:
             return
-        from lpindex.storage import cut
-
-        engine.observe(cut(batch.select("qid", "steps")))
+        rows = batch.select("qid", "steps")
+        if folder is not None:
+            rows.write.mode("overwrite").parquet(f"{folder}/batch={number}")
+            rows = spark.read.schema(rows.schema).parquet(f"{folder}/batch={number}")
+        engine.observe(rows)
         report = engine.refresh(min_sup)
         done.add(number)
         if told:

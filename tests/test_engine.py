@@ -26,7 +26,16 @@ def test_loop_and_snapshot(spark, tmp_path):
     engine.save(own.index, str(tmp_path / "ix"))
     again = engine.load(spark, str(tmp_path / "ix"))
     path = ("source", "document", "lang")
-    assert ids(evaluate.chain(again, path)) == ids(evaluate.chain(own.index, path)) == ids(baselines.traverse(g, path))
+    own.observe(spark.createDataFrame([(10 + i, ["user", "view", "k"]) for i in range(40)], "qid long, steps array<string>"))
+    told = own.refresh("0.5")
+    assert told["removed"] == 3 and 0 < told["rows_written"] < own.index.extents.count()
+    assert engine.save(own.index, str(tmp_path / "ix"), min_sup="0.5") == 2
+    last = engine.load(spark, str(tmp_path / "ix"))
+    assert last.automaton.ids == own.index.automaton.ids and last.extents.exceptAll(own.index.extents).isEmpty()
+    for p in (("user", "view", "k"), ("source", "document", "lang"), ("view", "@about", "document")):
+        assert ids(evaluate.chain(last, p)) == ids(baselines.traverse(g, p))
+    again = engine.load(spark, str(tmp_path / "ix"), 1)
+    assert ids(evaluate.chain(again, path)) == ids(baselines.traverse(g, path))
     plan = evaluate.chain(again, path)._jdf.queryExecution().executedPlan().toString()
     assert "Join" not in plan and "PartitionFilters: [isnotnull(last_label" in plan or "last_label" in plan
 
@@ -44,6 +53,7 @@ def test_methods_agree(spark):
     for q in [p for _, p in queries if len(p) > 1][:2]:
         assert ids(evaluate.chain(own, q)) == ids(baselines.traverse(g, q))
     for _, x, y in workload.family2(names, 2):
+        assert x != y
         assert ids(evaluate.descendant(own, x, y)) == ids(evaluate.descendant(start, x, y, "reach")) == ids(baselines.traverse_descendant(g, x, y))
 
 
@@ -53,6 +63,8 @@ def test_family_three(spark):
     for _, path, value in workload.family3(g, 2):
         want = ids(evaluate.by_value(start, g.values, path, value))
         assert want and ids(trie.scan(path, value)) == want
+        cost = trie.cost(path, value)
+        assert cost["candidates"] == cost["hits"] + cost["false"] >= len(want) and cost["blocks"] == -(-trie.bytes // 8192)
 
 
 def test_dom():
@@ -73,11 +85,35 @@ def test_stream_equals_batch(spark, tmp_path):
     out.awaitTermination()
     assert sorted(map(tuple, spark.table("windows").collect())) == want and want
     own, told = engine.AdaptiveEngine(graph.from_rows(spark, [(0, "a", 1), (1, "b", 2), (2, "d", 3), (1, "c", 4), (0, "e", 5)])), []
-    run = stream.refresher(own, "0.2", lambda n, r: told.append((n, r)))
+    run = stream.refresher(own, "0.2", lambda n, r: told.append((n, r)), str(tmp_path / "kept"))
     live.writeStream.foreachBatch(run).option("checkpointLocation", str(tmp_path / "c2")).trigger(availableNow=True).start().awaitTermination()
-    assert told and set(own.index.automaton.paths[1:]) == set(mine.mine(log, "0.2", own.labels))
+    assert told and set(own.index.automaton.required()) == set(mine.mine(log, "0.2", own.labels))
     run(spark.createDataFrame([(1, ["e"])], "qid long, steps array<string>"), told[-1][0])  # a replayed batch changes nothing
     assert len(told) == len({n for n, _ in told})
+    # After a restart, another engine knows what was observed.
+    later = engine.AdaptiveEngine(own.graph)
+    again = stream.refresher(later, "0.2", None, str(tmp_path / "kept"))
+    again(spark.createDataFrame([(1, ["e"])], "qid long, steps array<string>"), told[-1][0])
+    assert later.total == own.total and later.index.automaton.ids.keys() == own.index.automaton.ids.keys()
     assert stream.hit_rate(log, index.class_table(own.index)).where("direct_hit").count() > 0
     assert stream.sessions(log).count() > 0
     shutil.rmtree(source)
+
+
+def test_comparators_on_whole_query_sets(spark):
+    """Families 1 to 3 on a graph with references: the determinized summary, the seed and an adaptive index agree."""
+    g, names, queries, own = catalog.adaptive(spark, SF, "forum", 200, "0.01", 6)
+    start, dps = index.seed(g), baselines.determinize(g)
+    rows = lambda x: sorted(map(tuple, x.collect()))
+    assert rows(own_ := evaluate.batch_counts(own, queries)) == rows(dps.chain_counts(queries)) and own_.where("n_results > 0").count()
+    pairs = workload.family2(names, 60)
+    assert rows(evaluate.descendant_counts(own, pairs)) == rows(evaluate.descendant_counts(start, pairs)) == rows(dps.descendant_counts(pairs))
+    texts = workload.family3(g, 60, leaves=["lang", "quality", "toxic", "k"])
+    found = rows(evaluate.value_counts(own, g.values, texts))
+    assert found == rows(dps.value_counts(g.values, texts)) and all(n > 0 for _, n, _ in found)
+
+
+def test_skeleton_keeps_branches():
+    keys = ["abc", "abd", "b", "bcd", "bce"]
+    assert baselines.skeleton(keys) == [[0, 2], [0, 2], [0, 1], [0, 1, 2], [0, 1, 2]]
+    assert baselines.skeleton(["x"]) == [[]]
