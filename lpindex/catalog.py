@@ -168,7 +168,7 @@ def levelwise_equals_naive(spark, sf_dir):
 
 
 @query(f"""WITH RECURSIVE {LOG_SQL},
-gaps AS (SELECT DISTINCT qid, array_to_string(list_filter(steps, (x, i) -> (m >> (i - 1)) & 1 = 1), '.') AS path FROM (SELECT qid, steps, unnest(range(1, CAST(1 << len(steps) AS BIGINT))) AS m FROM log))
+gaps AS (SELECT DISTINCT qid, array_to_string(list_filter(steps, lambda x, i: (m >> (i - 1)) & 1 = 1), '.') AS path FROM (SELECT qid, steps, unnest(range(1, CAST(1 << len(steps) AS BIGINT))) AS m FROM log))
 SELECT path, count(*) AS n FROM gaps GROUP BY path HAVING count(*) >= 0.01 * (SELECT count(*) FROM log)""")
 def gapped_mining(spark, sf_dir):
     """The contrast: a miner that allows gaps reports paths that no query has."""
@@ -384,10 +384,10 @@ def family1_dps_all(spark, sf_dir):
 
 _DRAW = "(range * 2654435761 + {s} * 40503) % 4294967296"
 _FAMILY2 = f"""WITH RECURSIVE {TREE_PATHS},
-pool AS (SELECT string_split(path, '.') AS s, row_number() OVER (ORDER BY path) - 1 AS at, count(*) OVER () AS n FROM (SELECT DISTINCT path FROM r WHERE contains(path, '.'))),
-pairs AS (SELECT at, s[i] AS a, s[j] AS b, row_number() OVER (PARTITION BY at ORDER BY i, j) - 1 AS k, count(*) OVER (PARTITION BY at) AS m
-  FROM (SELECT at, s, i, unnest(range(i + 1, len(s) + 1)) AS j FROM (SELECT at, s, unnest(range(1, len(s) + 1)) AS i FROM pool)) WHERE s[i] <> s[j]),
-q AS (SELECT CAST(range AS BIGINT) AS qid, a, b FROM range(0, 500) JOIN (SELECT DISTINCT n FROM pool) ON true JOIN pairs ON pairs.at = {_DRAW.format(s=4)} % n AND pairs.k = {_DRAW.format(s=5)} % m),
+pool AS (SELECT string_split(path, '.') AS s, row_number() OVER (ORDER BY path) - 1 AS nr, count(*) OVER () AS n FROM (SELECT DISTINCT path FROM r WHERE contains(path, '.'))),
+pairs AS (SELECT nr, s[i] AS a, s[j] AS b, row_number() OVER (PARTITION BY nr ORDER BY i, j) - 1 AS k, count(*) OVER (PARTITION BY nr) AS m
+  FROM (SELECT nr, s, i, unnest(range(i + 1, len(s) + 1)) AS j FROM (SELECT nr, s, unnest(range(1, len(s) + 1)) AS i FROM pool)) WHERE s[i] <> s[j]),
+q AS (SELECT CAST(range AS BIGINT) AS qid, a, b FROM range(0, 500) JOIN (SELECT DISTINCT n FROM pool) ON true JOIN pairs ON pairs.nr = {_DRAW.format(s=4)} % n AND pairs.k = {_DRAW.format(s=5)} % m),
 own AS (SELECT dst, string_split(path, '.') AS s FROM r),
 c AS (SELECT a, b, count(DISTINCT dst) AS n, sum(dst % 1000003) AS t FROM (SELECT DISTINCT a, b FROM q) JOIN own ON s[-1] = b AND list_contains(s[1 : len(s) - 1], a) GROUP BY ALL)
 SELECT qid, CAST(coalesce(n, 0) AS BIGINT) AS n_results, CAST(coalesce(t, 0) AS BIGINT) AS checksum FROM q LEFT JOIN c USING (a, b)"""
