@@ -16,6 +16,7 @@ from pyspark.sql import types as T
 
 #: Keys with at least 1/HOT_SHARE of the rows count as hot; there are at most HOT_SHARE of them.
 HOT_SHARE = 1000
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -30,10 +31,19 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def table(df: DataFrame) -> DataFrame:
-    """``df`` written as Parquet to the shared folder and read again: lineage ends here and survives lost executors."""
-    path = f"{shared_dir(df.sparkSession)}/t-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    """``df`` written as Parquet to the shared folder and read again: lineage ends here and survives lost executors.
+
+    The write's shuffle files go when it ends and not whenever the driver collects garbage: nothing reads them after it.
+    """
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
+    before = spark.conf.get(_CLEANUP, "false")
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_CLEANUP, before)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def forget(made: DataFrame) -> None:
