@@ -16,6 +16,8 @@ from pyspark.sql import types as T
 
 #: Keys with at least 1/HOT_SHARE of the rows count as hot; there are at most HOT_SHARE of them.
 HOT_SHARE = 1000
+#: Small tables have a file for each so many rows, not one for each shuffle partition.
+FILE_ROWS = 8192
 _CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
@@ -30,12 +32,16 @@ def shared_dir(spark: SparkSession) -> str:
     return base.rstrip("/")
 
 
-def table(df: DataFrame) -> DataFrame:
+def table(df: DataFrame, most: int | None = None) -> DataFrame:
     """``df`` written as Parquet to the shared folder and read again: lineage ends here and survives lost executors.
 
+    ``most``, where it is known, is a bound of the number of rows; fewer tasks write then, if there are more than the rows need.
     The write's shuffle files go when it ends and not whenever the driver collects garbage: nothing reads them after it.
     """
     spark = df.sparkSession
+    schema = df.schema
+    if most is not None:
+        df = df.coalesce(max(1, -(-most // FILE_ROWS)))
     path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
     before = spark.conf.get(_CLEANUP, "false")
     spark.conf.set(_CLEANUP, "true")
@@ -43,7 +49,7 @@ def table(df: DataFrame) -> DataFrame:
         df.write.parquet(path)
     finally:
         spark.conf.set(_CLEANUP, before)
-    return spark.read.schema(df.schema).parquet(path)
+    return spark.read.schema(schema).parquet(path)
 
 
 def forget(made: DataFrame) -> None:

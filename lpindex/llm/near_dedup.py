@@ -129,15 +129,16 @@ def shingle_sets(docs: DataFrame, text: str, keep: list[str], k: int = 5) -> Dat
     return map_texts(docs, text, [T.StructField("shingles", T.ArrayType(T.LongType()))], work, keep)
 
 
-def components(edges: DataFrame) -> DataFrame:
-    """(id, comp): the smallest id of the component, for every id of the edges (a, b); labels jump as they spread."""
-    both = table(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct())
-    label = table(both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("m")).select("id", F.least("id", "m").alias("comp")))
+def components(edges: DataFrame, most: int | None = None) -> DataFrame:
+    """(id, comp): the smallest id of the component, for every id of the edges (a, b), at most ``most`` of them; labels jump as they spread."""
+    most = None if most is None else 2 * most
+    both = table(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), most)
+    label = table(both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("m")).select("id", F.least("id", "m").alias("comp")), most)
     while True:
         near = both.join(label.select(F.col("id").alias("b"), "comp"), "b").groupBy(F.col("a").alias("id")).agg(F.min("comp").alias("m"))
         spread = label.join(near, "id").select("id", F.least("comp", "m").alias("c1"), "comp")
         of = label.select(F.col("id").alias("c1"), F.col("comp").alias("c2"))
-        new = table(spread.join(of, "c1").select("id", F.least("c1", "c2").alias("new"), "comp"))
+        new = table(spread.join(of, "c1").select("id", F.least("c1", "c2").alias("new"), "comp"), most)
         label, moved = new.select("id", F.col("new").alias("comp")), new.where("new <> comp")
         if moved.isEmpty():
             return label
@@ -146,7 +147,7 @@ def components(edges: DataFrame) -> DataFrame:
 def _links(pairs: DataFrame, sets: DataFrame, threshold: tuple[int, int]) -> DataFrame:
     """The pairs (a, b) whose shingle sets are similar enough.  A text in many pairs is copied for each 256 of them."""
     load = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / 256).cast("int").alias("chunks"))
-    load = table(load)
+    load = table(load, pairs.count())
     left = sets.join(load, sets.tid == load.a).select("a", F.col("shingles").alias("sa"), F.explode(F.sequence(F.lit(1), "chunks")).alias("chunk"))
     right = pairs.join(load, "a").withColumn("chunk", 1 + F.pmod(F.xxhash64("b"), F.col("chunks")).cast("int")).drop("chunks")
     right = right.join(sets.select(F.col("tid").alias("b"), F.col("shingles").alias("sb")), "b")
@@ -231,9 +232,10 @@ def _joined(label: DataFrame, links: DataFrame) -> DataFrame:
     of = label.withColumnRenamed("comp", "c")
     ends = links.join(of.withColumnRenamed("id", "a").withColumnRenamed("c", "ca"), "a", "left").join(of.withColumnRenamed("id", "b").withColumnRenamed("c", "cb"), "b", "left")
     ends = ends.select("a", "b", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
-    joined = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("id").alias("c"), F.col("comp").alias("new"))
+    n = links.count()
+    joined = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b")), n).select(F.col("id").alias("c"), F.col("comp").alias("new"))
     every = of.select("id", "c").union(ends.select("a", "ca")).union(ends.select("b", "cb")).distinct()
-    return table(every.join(joined, "c", "left").select("id", F.coalesce("new", "c").alias("comp")))
+    return table(every.join(joined, "c", "left").select("id", F.coalesce("new", "c").alias("comp")), label.count() + 2 * n)
 
 
 def _lead_pairs(crowds: DataFrame) -> DataFrame:
@@ -305,7 +307,8 @@ def classes(docs: DataFrame, text: str = "text", key: str = "doc_id", bands: int
 
     # The text that leads most of one's buckets is the likeliest to be similar: one pair for each text.
     pairs = table(members.where("tid <> lead").groupBy(F.col("tid").alias("b")).agg(F.mode("lead", True).alias("a")).select("a", "b"))
-    label = components(table(_links(pairs, sets, threshold)))
+    links = table(_links(pairs, sets, threshold))
+    label = components(links, links.count())
     crowds = _apart(members.where(F.col("n") > SMALL), label)
     second = table(_lead_pairs(crowds).join(pairs, ["a", "b"], "left_anti"))
     label = _joined(label, table(_links(second, sets, threshold)))
