@@ -23,3 +23,12 @@ def test_sketches_are_close(spark):
     exact = {r.label: r for r in QUERIES["distinct_sources"](spark, "/root/testdata/sf0.001").collect()}
     for r in QUERIES["approx_sources"](spark, "/root/testdata/sf0.001").collect():
         assert abs(r.parents - exact[r.label].parents) <= 0.06 * exact[r.label].parents + 1 and abs(r.children - exact[r.label].children) <= 0.05 * exact[r.label].children + 1
+
+
+def test_region_descendants_have_no_row_limit(spark, same):
+    """Spark's recursive queries end with an error beyond this many rows; the levels must not depend on it."""
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "100")
+    try:
+        same(QUERIES["region_descendants_recursive"], ORACLES["region_descendants_recursive"])
+    finally:
+        spark.conf.unset("spark.sql.cteRecursionRowLimit")
