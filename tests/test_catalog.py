@@ -32,3 +32,8 @@ def test_region_descendants_have_no_row_limit(spark, same):
         same(QUERIES["region_descendants_recursive"], ORACLES["region_descendants_recursive"])
     finally:
         spark.conf.unset("spark.sql.cteRecursionRowLimit")
+
+
+def test_draw_hash_reads_the_events(spark):
+    rows = QUERIES["draw_hash"](spark, "/root/testdata/sf0.001")
+    assert rows.count() == spark.read.parquet("/root/testdata/sf0.001/events.parquet").count() and rows.inputFiles()
