@@ -37,3 +37,9 @@ def test_region_descendants_have_no_row_limit(spark, same):
 def test_draw_hash_reads_the_events(spark):
     rows = QUERIES["draw_hash"](spark, "/root/testdata/sf0.001")
     assert rows.count() == spark.read.parquet("/root/testdata/sf0.001/events.parquet").count() and rows.inputFiles()
+
+
+def test_suffix_theta_join_reads_the_items(spark, same):
+    """Paths come from the table: the labels of its flags, states and lines."""
+    got = same(QUERIES["suffix_theta_join"], ORACLES["suffix_theta_join"])
+    assert {p.split(".")[0].split("_")[0] for p in got["long"]} == {"item", "status"} and ("line_1", "status_F.line_1") in set(zip(got["short"], got["long"], strict=True))
