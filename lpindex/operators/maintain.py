@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lpindex.functions.paths import Path
-from lpindex.operators.index import EPSILON, Automaton, PathIndex, _root, push, stored
+from lpindex.operators.index import EPSILON, Automaton, CellIndex, PathIndex, Share, _root, class_cells, moves, push, stored
 from lpindex.sources.graph import Graph
 from lpindex.storage import cut
 
@@ -63,6 +63,8 @@ def update(index: PathIndex, graph: Graph, required, counts: dict[Path, int] | N
     report = {"added": len(added), "removed": len(removed), "changed": len(changed), "kept": len(new.required()) - len(redo), "labels": len({p[-1] for p in redo}), "rows_written": 0}
     if not (added or removed or changed):
         return PathIndex(old, index.extents, index.summary, counts or index.counts, index.parts), report
+    if isinstance(index, CellIndex):
+        return _update_cells(index, graph, new, redo, counts), report
     spark = graph.spark
     gone = sorted(old.ids[p] for p in removed | changed)
     kept = index.extents.where(~F.col("class_id").isin(gone)) if gone else index.extents
@@ -91,6 +93,19 @@ def update(index: PathIndex, graph: Graph, required, counts: dict[Path, int] | N
     return collect(PathIndex(new, extents, summary, counts or {}, parts)), report
 
 
+def _update_cells(index: CellIndex, graph: Graph, new: Automaton, redo: set[Path], counts: dict[Path, int] | None) -> CellIndex:
+    """Kept classes go by the cells they have; those of added and changed ones are told anew, and so are summary edges that touch them."""
+    again = frozenset(new.ids[p] for p in redo)
+    stay = frozenset(new.ids[p] for p in new.required() if p not in redo)
+    shares = [Share(s.cells, s.automaton, stay if s.own is None else s.own & stay) for s in index.shares]
+    rows = [r for r in index.summary_rows() if {r[0], r[2]} <= stay | {EPSILON}]
+    if redo:
+        fresh = class_cells(graph, new)
+        shares.append(Share(fresh.cells, new, again))
+        rows += [r for r in moves(fresh) if r[0] in again or r[2] in again]
+    return collect(CellIndex(new, shares, rows, counts, graph))
+
+
 def collect(index: PathIndex) -> PathIndex:
     """Drops classes that the root doesn't reach in the summary, and their edges."""
     go: dict[int, list[int]] = {}
@@ -103,7 +118,10 @@ def collect(index: PathIndex) -> PathIndex:
                 seen.add(b)
                 todo.append(b)
     dead = sorted(i for p, i in index.automaton.ids.items() if p and i not in seen)
-    if dead:
+    if dead and isinstance(index, CellIndex):
+        index.dead = index.dead | frozenset(dead)
+        index._summary_rows = [r for r in index._summary_rows if r[0] not in index.dead]
+    elif dead:
         index.extents = index.extents.where(~F.col("class_id").isin(dead))
         index.summary = index.summary.where(~F.col("from_class").isin(dead))
         index.__dict__.pop("_summary_rows", None)
