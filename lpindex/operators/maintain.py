@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lpindex.functions.paths import Path
+from lpindex.operators.cells import Cells
 from lpindex.operators.index import EPSILON, Automaton, CellIndex, PathIndex, Share, _root, class_cells, moves, push, stored
 from lpindex.sources.graph import Graph
 from lpindex.storage import cut
@@ -137,6 +138,16 @@ def violations(index: PathIndex, graph: Graph) -> tuple[DataFrame, DataFrame]:
     return uncovered, pairs.join(F.broadcast(real), ["l1", "l2"], "left_anti")
 
 
+def violation_counts(index: CellIndex, graph: Graph) -> tuple[int, int]:
+    """The numbers of both, by cells; the data's label pairs come from cells of last labels, which don't depend on the index."""
+    share, paths = index.shares[0], index.automaton.paths
+    uncovered = sum(c.n for c in share.cells.counts if c.target is None or not share.of(c.target))
+    last = Cells(graph.stars, frozenset([""]), lambda own, c, x: frozenset([x]), lambda a, b: a | b)
+    real = {(x, c.label) for c in last.counts if c.source is not None for x in last.payloads[c.source]}
+    pairs = {(paths[a][-1], x) for a, x, _, _ in index.summary_rows() if a != EPSILON}
+    return uncovered, len(pairs - real)
+
+
 def label_pairs(graph: Graph) -> DataFrame:
     """The label paths of length two: the skeleton that the seed index extends by extents."""
     into = graph.edges.select(F.col("dst").alias("nid"), F.col("label").alias("l1")).distinct()

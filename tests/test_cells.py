@@ -10,6 +10,7 @@ SF = "/root/testdata/sf0.001"
 BY_CELLS = [
     "adaptive_summary_edges",
     "bps_tree_blocks",
+    "soundness_violations",
 ]
 
 
