@@ -9,6 +9,7 @@ SF = "/root/testdata/sf0.001"
 #: Queries that are answered by cells.
 BY_CELLS = [
     "adaptive_summary_edges",
+    "family1_hit",
     "family2_all",
     "target_edge_sets_graph",
     "storage_saving",
