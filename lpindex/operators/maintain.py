@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from lpindex.functions.paths import Path
 from lpindex.operators.cells import Cells
-from lpindex.operators.index import EPSILON, Automaton, CellIndex, PathIndex, Share, _root, class_cells, moves, push, stored
+from lpindex.operators.index import EPSILON, Automaton, CellIndex, PathIndex, Share, _root, class_cells, moves, push, reached_classes, stored
 from lpindex.sources.graph import Graph
 from lpindex.storage import cut
 
@@ -98,31 +98,23 @@ def _update_cells(index: CellIndex, graph: Graph, new: Automaton, redo: set[Path
     """Kept classes go by the cells they have; those of added and changed ones are told anew, and so are summary edges that touch them."""
     again = frozenset(new.ids[p] for p in redo)
     stay = frozenset(new.ids[p] for p in new.required() if p not in redo)
-    shares = [Share(s.cells, s.automaton, stay if s.own is None else s.own & stay) for s in index.shares]
-    rows = [r for r in index.summary_rows() if {r[0], r[2]} <= stay | {EPSILON}]
-    if redo:
-        fresh = class_cells(graph, new)
-        shares.append(Share(fresh.cells, new, again))
-        rows += [r for r in moves(fresh) if r[0] in again or r[2] in again]
-    return collect(CellIndex(new, shares, rows, counts, graph))
+    shares = [Share(s.told, s.automaton, stay if s.own is None else s.own & stay) for s in index.shares]
+    fresh = class_cells(graph, new, index.shares[-1]) if redo else None
+    if fresh is not None:
+        shares.append(Share(fresh.told, new, again))
+
+    def rows() -> list[tuple[int, str, int, int]]:
+        kept = [r for r in index.summary_rows() if {r[0], r[2]} <= stay | {EPSILON}]
+        return kept + [r for r in moves(fresh) if r[0] in again or r[2] in again] if fresh is not None else kept
+
+    return CellIndex(new, shares, rows, graph, counts)
 
 
 def collect(index: PathIndex) -> PathIndex:
     """Drops classes that the root doesn't reach in the summary, and their edges."""
-    go: dict[int, list[int]] = {}
-    for a, _, b, _ in index.summary_rows():
-        go.setdefault(a, []).append(b)
-    seen, todo = {EPSILON}, [EPSILON]
-    while todo:
-        for b in go.get(todo.pop(), []):
-            if b not in seen:
-                seen.add(b)
-                todo.append(b)
+    seen = reached_classes(index.summary_rows())
     dead = sorted(i for p, i in index.automaton.ids.items() if p and i not in seen)
-    if dead and isinstance(index, CellIndex):
-        index.dead = index.dead | frozenset(dead)
-        index._summary_rows = [r for r in index._summary_rows if r[0] not in index.dead]
-    elif dead:
+    if dead:
         index.extents = index.extents.where(~F.col("class_id").isin(dead))
         index.summary = index.summary.where(~F.col("from_class").isin(dead))
         index.__dict__.pop("_summary_rows", None)

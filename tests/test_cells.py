@@ -3,7 +3,10 @@
 import pytest
 
 from lpindex.catalog import ORACLES, QUERIES
+from lpindex.operators.cells import Cells, path_cells
+from lpindex.operators.index import CellIndex
 from lpindex.sources import graph
+from lpindex.sources.stars import Stars, node_type
 
 SF = "/root/testdata/sf0.001"
 #: Queries that are answered by cells.
@@ -34,3 +37,79 @@ def test_no_edge_table(monkeypatch, same, name):
 
     monkeypatch.setattr(graph.Graph, "edges", property(none))
     same(QUERIES[name], ORACLES[name])
+
+
+def _refused(what):
+    def none(self):
+        raise AssertionError(f"{what} was asked for")
+
+    return property(none)
+
+
+@pytest.mark.parametrize("name", ["family1_hit", "family1_join", "family1_deref", "family3_hit", "family3_result", "document_order_page"])
+def test_ends_take_no_counts(monkeypatch, same, name):
+    """The ends of one path are read off the cells: no table is counted by cell, and no extents are joined."""
+    monkeypatch.setattr(Cells, "counts", _refused("counts"))
+    monkeypatch.setattr(CellIndex, "extents", _refused("extents"))
+    same(QUERIES[name], ORACLES[name])
+
+
+def _passes(monkeypatch) -> list[bool]:
+    made, counted = [], Cells._counted
+
+    def noted(self, sums):
+        made.append(sums)
+        return counted(self, sums)
+
+    monkeypatch.setattr(Cells, "_counted", noted)
+    return made
+
+
+@pytest.mark.parametrize("name", ["target_edge_sets_graph", "incremental_extents", "family1_all", "family2_all"])
+def test_sums_take_one_pass(monkeypatch, same, name):
+    """Rows are counted once, with their sums, for all classes of an index and of its update."""
+    made = _passes(monkeypatch)
+    same(QUERIES[name], ORACLES[name])
+    assert made == [True]
+
+
+@pytest.mark.parametrize("name", ["storage_saving", "incremental_summary_edges"])
+def test_counts_take_one_pass(monkeypatch, same, name):
+    made = _passes(monkeypatch)
+    same(QUERIES[name], ORACLES[name])
+    assert made == [False]
+
+
+@pytest.mark.parametrize("name", ["structure_trade_tree", "structure_trade_tree_mixed"])
+def test_structure_numbers_no_rows(monkeypatch, spark, name):
+    """Sizes of summaries need no ids."""
+
+    def none(self, table, rules, kept=False):
+        raise AssertionError("rows were numbered")
+
+    monkeypatch.setattr(Stars, "numbered", none)
+    assert QUERIES[name](spark, SF).count() == 7
+
+
+def test_texts_are_numbered_once(monkeypatch, same):
+    """Drawing the queries and answering them read the same numbered rows."""
+    made, scan = [], graph._scan
+
+    def noted(spark, sf_dir, table, by=None):
+        made.append(by)
+        return scan(spark, sf_dir, table, by)
+
+    monkeypatch.setattr(graph, "_scan", noted)
+    same(QUERIES["family3_all"], ORACLES["family3_all"])
+    assert made.count("l_orderkey") == 1
+
+
+def test_missing_sources_are_noticed(spark, tmp_path):
+    """Rows of lineitem whose orders aren't there keep the hub from being passed over."""
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem"):
+        rows = spark.read.parquet(f"{SF}/{t}.parquet")
+        (rows.where("o_orderkey % 3 <> 0") if t == "orders" else rows).write.parquet(f"{tmp_path}/{t}.parquet")
+    for folder, whole in ((SF, True), (str(tmp_path), False)):
+        g = graph.load(spark, folder, "trade_tree")
+        rule = next(r for r in g.stars.rules if "l_orderkey" in r.src)
+        assert path_cells(g)._covered(rule.table, rule.src, node_type(rule.src)) is whole
