@@ -3,7 +3,8 @@
 import pytest
 
 from lpindex.catalog import ORACLES, QUERIES
-from lpindex.operators.cells import Cells, path_cells
+from lpindex.operators.baselines import BlockSummary, bisimulation
+from lpindex.operators.cells import Blocks, Cells, Unreached, path_cells
 from lpindex.operators.index import CellIndex
 from lpindex.sources import graph
 from lpindex.sources.stars import Stars, node_type
@@ -26,6 +27,7 @@ BY_CELLS = [
     "family1_all",
     "document_order_page",
     "bps_tree_blocks",
+    "family1_bps",
     "soundness_violations",
 ]
 
@@ -104,11 +106,46 @@ def test_texts_are_numbered_once(monkeypatch, same):
     assert made.count("l_orderkey") == 1
 
 
-def test_missing_sources_are_noticed(spark, tmp_path):
-    """Rows of lineitem whose orders aren't there keep the hub from being passed over."""
+def _blocks_of(summary):
+    """Blocks as sets of nodes, and the edges between them."""
+    own: dict[int, set[int]] = {}
+    for r in summary.members.collect():
+        own.setdefault(r.state_id, set()).add(r.nid)
+    sets = {i: frozenset(x) for i, x in own.items()}
+    return set(sets.values()), {(sets[a], x, sets[b]) for a, x, b in summary.edges}, summary.states
+
+
+@pytest.mark.parametrize(("family", "orders"), [("trade_graph", "true"), ("trade_graph_mid", "o_custkey % 4 <> 0 AND o_orderkey < 200")])
+def test_blocks_are_the_bisimulation(spark, family, orders, tmp_path):
+    """Blocks told by cells have the nodes and edges of those refined over the table of edges, customers without orders included."""
+    for t in ("region", "nation", "customer", "supplier", "part"):
+        spark.read.parquet(f"{SF}/{t}.parquet").write.parquet(f"{tmp_path}/{t}.parquet")
+    kept = spark.read.parquet(f"{SF}/orders.parquet").where(orders)
+    kept.write.parquet(f"{tmp_path}/orders.parquet")
+    items = spark.read.parquet(f"{SF}/lineitem.parquet")
+    items.join(kept, items.l_orderkey == kept.o_orderkey, "left_semi").write.parquet(f"{tmp_path}/lineitem.parquet")
+    made = bisimulation(graph.load(spark, str(tmp_path), family))
+    assert isinstance(made, BlockSummary)
+    g = graph.load(spark, str(tmp_path), family)
+    g.stars = None
+    assert _blocks_of(made) == _blocks_of(bisimulation(g))
+
+
+def _without_orders(spark, folder) -> None:
     for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem"):
         rows = spark.read.parquet(f"{SF}/{t}.parquet")
-        (rows.where("o_orderkey % 3 <> 0") if t == "orders" else rows).write.parquet(f"{tmp_path}/{t}.parquet")
+        (rows.where("o_orderkey % 3 <> 0") if t == "orders" else rows).write.parquet(f"{folder}/{t}.parquet")
+
+
+def test_blocks_take_no_missing_sources(spark, tmp_path):
+    _without_orders(spark, tmp_path)
+    with pytest.raises(Unreached):
+        Blocks(graph.load(spark, str(tmp_path), "trade_graph").stars)
+
+
+def test_missing_sources_are_noticed(spark, tmp_path):
+    """Rows of lineitem whose orders aren't there keep the hub from being passed over."""
+    _without_orders(spark, tmp_path)
     for folder, whole in ((SF, True), (str(tmp_path), False)):
         g = graph.load(spark, folder, "trade_tree")
         rule = next(r for r in g.stars.rules if "l_orderkey" in r.src)
