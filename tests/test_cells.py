@@ -1,11 +1,13 @@
 """Queries on families of rules need no table of all edges; odd keys fall back to it."""
 
 import pytest
+from pyspark.sql import functions as F
 
-from lpindex.catalog import ORACLES, QUERIES
+from lpindex.catalog import ORACLES, QUERIES, fixed_index
 from lpindex.operators.baselines import BlockSummary, bisimulation
 from lpindex.operators.cells import Blocks, Cells, Unreached, path_cells
 from lpindex.operators.index import CellIndex
+from lpindex.plans import evaluate
 from lpindex.sources import graph
 from lpindex.sources.stars import Stars, node_type
 
@@ -106,6 +108,53 @@ def test_texts_are_numbered_once(monkeypatch, same):
     assert made.count("l_orderkey") == 1
 
 
+def _numbered(monkeypatch) -> list:
+    """The rows that are numbered, by call."""
+    made, numbered = [], Stars.numbered
+
+    def noted(self, table, rules, *more, **named):
+        out = numbered(self, table, rules, *more, **named)
+        if "rk" in out.columns:
+            made.append(out)
+        return out
+
+    monkeypatch.setattr(Stars, "numbered", noted)
+    return made
+
+
+def test_only_asked_rows_are_kept(monkeypatch, same):
+    """Of the rows of lineitem, only those that hold an asked text are kept with their numbers and looked up."""
+    made = _numbered(monkeypatch)
+    same(QUERIES["family3_all"], ORACLES["family3_all"])
+    assert made
+    assert all([r[0] for r in rows.select("l_returnflag").distinct().collect()] == ["R"] for rows in made)
+
+
+def test_a_page_numbers_few_rows(monkeypatch, same):
+    """The rows of a page are found before they are numbered."""
+    made = _numbered(monkeypatch)
+    same(QUERIES["document_order_page"], ORACLES["document_order_page"])
+    assert made
+    assert all(100 <= rows.count() < 200 for rows in made)
+
+
+@pytest.mark.parametrize("keys", ["l_orderkey", "-l_orderkey", "l_orderkey % 2"])
+def test_pages_of_odd_keys(spark, tmp_path, keys):
+    """Pages are the same as those of all nodes, for few rows, keys below zero, many rows in one order, and limits beyond the end."""
+    for t in ("region", "nation", "customer", "supplier", "part"):
+        spark.read.parquet(f"{SF}/{t}.parquet").write.parquet(f"{tmp_path}/{t}.parquet")
+    own = spark.read.parquet(f"{SF}/orders.parquet").where("o_orderkey < 40")
+    items = spark.read.parquet(f"{SF}/lineitem.parquet").where("l_orderkey < 40").limit(60).withColumn("l_orderkey", F.expr(f"CAST({keys} AS BIGINT)")).localCheckpoint()
+    own.withColumn("o_orderkey", F.expr(f"CAST({keys.replace('l_', 'o_')} AS BIGINT)")).dropDuplicates(["o_orderkey"]).write.parquet(f"{tmp_path}/orders.parquet")
+    items.write.parquet(f"{tmp_path}/lineitem.parquet")
+    _, built = fixed_index(spark, str(tmp_path), "trade_graph")
+    assert isinstance(built, CellIndex)
+    every = [r.nid for r in evaluate.in_document_order(evaluate.chain(built, ("order", "item"))).collect()]
+    assert len(every) == 60
+    for n in (1, 7, 59, 60, 100):
+        assert [r.nid for r in evaluate.page(built, ("order", "item"), n).collect()] == every[:n]
+
+
 def _blocks_of(summary):
     """Blocks as sets of nodes, and the edges between them."""
     own: dict[int, set[int]] = {}
