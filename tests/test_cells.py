@@ -130,6 +130,20 @@ def test_only_asked_rows_are_kept(monkeypatch, same):
     assert all([r[0] for r in rows.select("l_returnflag").distinct().collect()] == ["R"] for rows in made)
 
 
+def test_texts_are_counted_by_cell(monkeypatch, same):
+    """Nodes that hold an asked text are counted by cell and text, once each, before they are told by plan."""
+    asked, edges = [], Cells.edges
+
+    def noted(self, labels, targets, value=False):
+        asked.extend(targets.values())
+        return edges(self, labels, targets, value)
+
+    monkeypatch.setattr(Cells, "edges", noted)
+    same(QUERIES["family3_all"], ORACLES["family3_all"])
+    assert asked
+    assert all(len(x) == 1 for x in asked)
+
+
 def test_a_page_numbers_few_rows(monkeypatch, same):
     """The rows of a page are found before they are numbered."""
     made = _numbered(monkeypatch)
